@@ -1,6 +1,6 @@
 """Toxicity by multiple-instance learning: sentences are instances, documents carry the labels.
 
-A sentence's probability comes from a linear model over its words; a document's is the noisy-or of its sentences, one minus the chance that
+A sentence's probability comes from a linear model over its words and their beginnings; a document's is the noisy-or of its sentences, one minus the chance that
 none offends.  The likelihood of document labels trains the sentence model directly, so it can point to the sentence at fault.
 """
 
@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .textkit import LOWER, Texts, blocks, lowered, texts_of, words_of
+from .textkit import LOWER, Texts, blocks, hash_runs, lowered, seeds, texts_of, words_of
 
 _BYTES = np.arange(256)
 #: Letters, digits and bytes of other alphabets make words; these end a sentence.
@@ -21,8 +21,12 @@ _WORD = ((LOWER >= 97) & (LOWER <= 122)) | ((_BYTES >= 48) & (_BYTES <= 57)) | (
 _END = np.isin(_BYTES, [ord(c) for c in ".!?\n"])
 
 
+#: Besides itself, a word counts by its beginnings of these lengths in bytes, so that inflected and compound forms are known too.
+PREFIXES = (3, 4, 5)
+
+
 def sentences_of(texts: Texts):
-    """Word hashes, the sentence of each word, each sentence's document, and each sentence's first and last byte."""
+    """Features (hashes of words and their beginnings), the sentence of each, each sentence's document, first and last byte."""
     data = lowered(texts.data)
     hashes, starts, ends, doc, _ = words_of(texts, data, _WORD[data])
     if not len(starts):
@@ -32,7 +36,13 @@ def sentences_of(texts: Texts):
     new[1:] = (stops[1:] != stops[:-1]) | (doc[1:] != doc[:-1])
     first = np.flatnonzero(new)
     last = np.append(first[1:], len(starts)) - 1
-    return hashes, np.cumsum(new) - 1, doc[first], starts[first], ends[last]
+    sentence = np.cumsum(new) - 1
+    found, where = [hashes], [sentence]
+    for n, salt in zip(PREFIXES, seeds(len(PREFIXES), 13), strict=True):
+        longer = ends - starts > n
+        found.append(hash_runs(data, starts[longer], starts[longer] + n) ^ salt)
+        where.append(sentence[longer])
+    return np.concatenate(found), np.concatenate(where), doc[first], starts[first], ends[last]
 
 
 def _expit(z: np.ndarray) -> np.ndarray:
@@ -41,7 +51,7 @@ def _expit(z: np.ndarray) -> np.ndarray:
 
 @dataclass
 class ToxicityModel:
-    vocabulary: np.ndarray  # sorted word hashes
+    vocabulary: np.ndarray  # sorted feature hashes
     weights: np.ndarray
     bias: float
 
@@ -60,23 +70,26 @@ def noisy_or(p: np.ndarray, doc: np.ndarray, docs: int) -> np.ndarray:
     return -np.expm1(np.bincount(doc, weights=np.log1p(-np.minimum(p, 1 - 1e-12)), minlength=docs))
 
 
-def fit(words: np.ndarray, sentence: np.ndarray, doc: np.ndarray, labels: np.ndarray, least: int = 5, steps: int = 200, rate: float = 0.15, ridge: float = 2e-4) -> ToxicityModel:
-    """Maximise the noisy-or likelihood of the labels; words in fewer than ``least`` documents carry no weight.
+def fit(words: np.ndarray, sentence: np.ndarray, doc: np.ndarray, labels: np.ndarray, least: int = 3, apart: float = 4.0, steps: int = 200, rate: float = 0.1, ridge: float = 1e-4) -> ToxicityModel:
+    """Maximise the noisy-or likelihood of the labels.
 
-    words, sentence: per word; doc: per sentence; labels: per document.
+    words, sentence: per feature; doc: per sentence; labels: per document.  A feature enters if ``least`` documents have it and its shares among
+    either label's documents lie ``apart`` standard errors from each other.
     """
     docs, n = len(labels), len(doc)
     vocabulary, index = np.unique(words, return_inverse=True)
     pair = np.unique(index.astype(np.int64) * docs + doc[sentence])
-    seen = np.bincount(pair // docs, minlength=len(vocabulary))
-    keep = seen >= least
-    new = np.cumsum(keep) - 1
-    used = keep[index]
-    index, sentence, vocabulary = new[index[used]], sentence[used], vocabulary[keep]
-    positive = np.bincount(new[(pair // docs)[keep[pair // docs]]], weights=labels[(pair % docs)[keep[pair // docs]]], minlength=len(vocabulary))
+    seen = np.bincount(pair // docs, minlength=len(vocabulary)).astype(float)
+    positive = np.bincount(pair // docs, weights=labels[pair % docs], minlength=len(vocabulary))
     n1, n0 = labels.sum(), docs - labels.sum()
-    odds = np.log((positive + 0.5) / (n1 + 1)) - np.log((seen[keep] - positive + 0.5) / (n0 + 1))
-    w, b = np.where(np.abs(odds) > 1, 0.5 * odds, 0.0), -5.0
+    share = seen / max(docs, 1)
+    error = np.sqrt(share * (1 - share) * (1 / max(n1, 1) + 1 / max(n0, 1))) + 1e-12
+    z_score = (positive / max(n1, 1) - (seen - positive) / max(n0, 1)) / error
+    keep = (seen >= least) & (np.abs(z_score) >= apart)
+    used, new = keep[index], np.cumsum(keep) - 1
+    index, sentence, vocabulary = new[index[used]], sentence[used], vocabulary[keep]
+    odds = np.log((positive[keep] + 0.5) / (n1 + 1)) - np.log((seen[keep] - positive[keep] + 0.5) / (n0 + 1))
+    w, b = 0.5 * odds, -5.0
     weight = np.where(labels == 1, 0.5 / max(n1, 1), 0.5 / max(n0, 1))
     mw, vw, mb, vb = np.zeros_like(w), np.zeros_like(w), 0.0, 0.0
     for t in range(1, steps + 1):
@@ -91,7 +104,7 @@ def fit(words: np.ndarray, sentence: np.ndarray, doc: np.ndarray, labels: np.nda
     return ToxicityModel(vocabulary, w, float(b))
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", most_texts: int = 6000) -> ToxicityModel:
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", most_texts: int = 5000) -> ToxicityModel:
     """Fit on a sample of about ``most_texts`` labelled whole texts (the documented bound), half from either label if there are as many.
 
     Texts are drawn by a hash of their id.  Rows without a label are not used; a label given twice counts by its maximum.
@@ -109,6 +122,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         for _, _, part in blocks(texts_of(text)):
             words, sentence, doc, _, _ = sentences_of(part)
             by_doc = np.searchsorted(doc, np.arange(len(part) + 1))
+            order = np.argsort(sentence, kind="stable")
+            words, sentence = words[order], sentence[order]
             edges = np.searchsorted(sentence, by_doc)
             for i in range(len(part)):
                 a, b = edges[i], edges[i + 1]
