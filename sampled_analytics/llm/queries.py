@@ -64,6 +64,18 @@ def op6_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat_digests(turns.unionByName(spark.createDataFrame(CONTROL_CHAT, "conv_id long, turn long, role string, text string")))
 
 
+def op7_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .substrings import repeated_passages
+
+    return repeated_passages(table(spark, sf_dir, "documents"))
+
+
+def op9_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .decontamination import find_leaks
+
+    return find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op8_learned_partitions(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .ann import nearest
 
@@ -83,7 +95,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_near_duplicates": op4_near_duplicates,
     "op5_toxicity": op5_toxicity,
     "op6_chat": op6_chat,
+    "op7_repeated_passages": op7_repeated_passages,
     "op8_learned_partitions": op8_learned_partitions,
+    "op9_leaks": op9_leaks,
     "op10_hilbert_shards": op10_hilbert_shards,
 }
 
