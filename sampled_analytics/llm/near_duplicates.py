@@ -197,3 +197,17 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str
     return made.select(id_col, "n_shingles").join(classes, F.col(id_col) == F.col("node"), "left").select(
         id_col, "n_shingles", F.coalesce("root", F.col(id_col)).cast("long").alias("component_id"), F.coalesce(F.col("root") == F.col(id_col), F.lit(True)).alias("kept")
     )
+
+
+def keep_one(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One document of each class of ``near_duplicates``, the one with the smallest id, with all its columns.
+
+    Of rows that repeat an id one stays; rows with a null id all stay.
+    """
+    classes = near_duplicates(docs, k, percent, id_col, text_col)
+    kept = classes.where(f"kept and `{id_col}` is not null").groupBy(F.col(id_col).alias("_kept")).count()
+    kept = stash(kept, "kept")
+    out = docs.join(kept.select("_kept").hint("merge"), F.col(id_col) == F.col("_kept"), "left_semi")
+    if not kept.where("count > 1").isEmpty():
+        out = out.dropDuplicates([id_col])
+    return out.unionByName(docs.where(F.col(id_col).isNull()))

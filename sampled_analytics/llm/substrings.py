@@ -86,19 +86,15 @@ def windows_of(texts: Texts):
 
 
 def windows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(digest, id, start, stop): each window of each row once, at its first place in the text."""
+    """(digest, id, start, stop) of every window of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = batch.column(0).to_numpy()
             for first, _, texts in blocks(texts_of(batch.column(1))):
                 digest, doc, start, stop, _ = windows_of(texts)
-                order = np.lexsort((start, digest, doc))
-                new = np.ones(len(order), dtype=bool)
-                new[1:] = (np.diff(digest[order]) != 0) | (np.diff(doc[order]) != 0)
-                keep = np.sort(order[new])
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(digest[keep].view(np.int64)), pa.array(ids[first + doc[keep]]), pa.array(start[keep].astype(np.int32)), pa.array(stop[keep].astype(np.int32))], names=["digest", "id", "start", "stop"]
+                    [pa.array(digest.view(np.int64)), pa.array(ids[first + doc]), pa.array(start.astype(np.int32)), pa.array(stop.astype(np.int32))], names=["digest", "id", "start", "stop"]
                 )
 
     named = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull())
