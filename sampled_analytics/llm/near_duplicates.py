@@ -188,10 +188,11 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str
     placed = members.join(once.select("bucket", parts.alias("parts")), "bucket").select("bucket", "rep", "parts", F.pmod(F.xxhash64("rep"), "parts").cast("int").alias("part"))
     placed = stash(placed, "members")
     wanted = placed.select("rep").distinct()
-    texts = docs.select(ids, "text").join(wanted, F.col("id") == F.col("rep"), "left_semi")
+    # Sort-merge at every size: a broadcast of small candidate tables would only make small runs differ from large ones.
+    texts = docs.select(ids, "text").join(wanted.hint("merge"), F.col("id") == F.col("rep"), "left_semi")
     pairs = F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda o: F.struct(F.least("part", o).alias("i"), F.greatest("part", o).alias("j")))
     work = placed.select("bucket", "rep", F.explode(pairs).alias("p")).select("bucket", "rep", "p.i", "p.j")
-    work = spread(work.join(texts, F.col("rep") == F.col("id")).select("bucket", "i", "j", "rep", "text"), "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j")
+    work = spread(work.join(texts.hint("merge"), F.col("rep") == F.col("id")).select("bucket", "i", "j", "rep", "text"), "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j")
     links = work.mapInArrow(_confirm(k, percent), "u long, v long")
     classes = components(links.union(ties))
     return made.select(id_col, "n_shingles").join(classes, F.col(id_col) == F.col("node"), "left").select(
