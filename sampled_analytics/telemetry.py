@@ -9,7 +9,6 @@ from dataclasses import asdict, dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from .engine import Choice
 from .plans import ir
@@ -88,10 +87,10 @@ def sampler_rate(spark: SparkSession, scan: DataFrame, operator: Callable[[DataF
     return {"scan_s": bare, "with_operator_s": loaded, "mbps": bytes_in * 8 / own / 1e6}
 
 
-SAMPLER_RUNS = T.StructType.fromDDL(
+SAMPLER_RUNS = (
     "run_id string, job_id string, day date, kind string, p double, f int, on array<string>, n_in long, n_out long, in_width int, out_width int, logical_height int, planned_height int, weight boolean, seed long"
 )
-JOB_RUNS = T.StructType.fromDDL("run_id string, job_id string, day date, n_logical int, n_physical int, selects int, lines int, chars int, latency_s double, compute_s double, bytes_read long, bytes_written long, tasks long")
+JOB_RUNS = ("run_id string, job_id string, day date, n_logical int, n_physical int, selects int, lines int, chars int, latency_s double, compute_s double, bytes_read long, bytes_written long, tasks long")
 
 
 def record(spark: SparkSession, job_id: str, day, choice: Choice, text: str, cost: Cost) -> tuple[DataFrame, DataFrame]:
