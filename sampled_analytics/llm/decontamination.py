@@ -113,6 +113,8 @@ class Items:
         tokens, edges = tokens_of(texts_of(texts))
         seed, cut = shingles_of(tokens, edges, least)
         owner = np.repeat(np.arange(len(ids)), np.diff(cut))
+        long = np.diff(edges)[owner] >= least  # shorter items can have no tile
+        seed, owner = seed[long], owner[long]
         order = np.argsort(seed, kind="stable")
         return cls(ids, tokens, edges, seed[order], owner[order], least)
 
@@ -135,15 +137,15 @@ class Items:
                 if by_doc[i] < by_doc[i + 1]:
                     hits = np.unique(seed[maybe[by_doc[i] : by_doc[i + 1]]])
                     a, b = np.searchsorted(self.seed, hits), np.searchsorted(self.seed, hits, side="right")
-                    owners, times = np.unique(np.concatenate([self.owner[x:y] for x, y in zip(a, b, strict=True)]), return_counts=True)
+                    owners = np.unique(np.concatenate([self.owner[x:y] for x, y in zip(a, b, strict=True)]))
                     mine = tokens[edges[i] : edges[i + 1]]
-                    for item, many in zip(owners.tolist(), times.tolist(), strict=True):
+                    for item in owners.tolist():
                         item_tokens = self.tokens[self.edges[item] : self.edges[item + 1]]
                         # Each distinct shared seed covers at most ``least`` tokens for each of its places in the item.
-                        places = np.isin(shingles_of(item_tokens, np.array([0, len(item_tokens)]), self.least)[0], hits).sum() if len(item_tokens) >= self.least else many
+                        places = np.isin(shingles_of(item_tokens, np.array([0, len(item_tokens)]), self.least)[0], hits).sum()
                         if min(places * self.least, len(item_tokens)) < threshold * len(item_tokens):
                             continue
-                        tiles = tile(mine, item_tokens, min(self.least, len(item_tokens)))
+                        tiles = tile(mine, item_tokens, self.least)
                         covered = sum(t[2] for t in tiles) / len(item_tokens)
                         if covered >= threshold:
                             found.append((self.ids[item], covered, len(tiles)))
@@ -177,8 +179,8 @@ def leaks_in(text: Column, items: Items, threshold: float, id_type: str = "long"
 def find_leaks(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.6, least: int = 5, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id") -> DataFrame:
     """One row per document and leaked item: ``id_col``, item_id, coverage, tiles.
 
-    ``threshold`` is the share of an item's tokens under tiles of at least ``least`` tokens; an item of fewer tokens has to occur whole.  Null and empty
-    texts, and items without a token, leak nothing; repeated rows of either table each count; items go by integer id.  An empty table on either side
+    ``threshold`` is the share of an item's tokens under tiles of at least ``least`` tokens; an item of fewer tokens tells nothing and never leaks.  Null and
+    empty texts leak nothing; repeated rows of either table each count; items go by integer id.  An empty table on either side
     gives an empty result.  Documents are read once per block of the benchmark and never shuffled.
     """
     parts = []
