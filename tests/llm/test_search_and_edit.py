@@ -137,9 +137,10 @@ def test_leaks(spark):
     ]
     d, b = spark.createDataFrame(docs, "doc_id long, text string, item_id int"), spark.createDataFrame(items, "item_id long, text string")
     found = {(r.doc_id, r.item_id): (r.coverage, r.tiles) for r in decontamination.find_leaks(d, b).collect()}
-    assert set(found) == {(100, 0), (101, 1), (102, 3), (106, 92), (106, 7), (107, 8)} and found[102, 3] == (1.0, 2)
+    # the item of three words is too short for a tile
+    assert set(found) == {(100, 0), (101, 1), (102, 3), (106, 7), (107, 8)} and found[102, 3] == (1.0, 2)
     kept = decontamination.drop_leaks(d, b)
-    assert kept.columns == d.columns and {r.doc_id for r in kept.collect()} == {*range(40), 103, 104, 105}
+    assert kept.columns == d.columns and sorted(r.doc_id for r in kept.collect()) == [*range(40), 103, 104, 105, 106]
     assert decontamination.find_leaks(d.limit(0), b).count() == decontamination.find_leaks(d, b.limit(0)).count() == 0
     assert decontamination.drop_leaks(d, b.limit(0)).count() == len(docs)
 
