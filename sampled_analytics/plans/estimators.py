@@ -13,6 +13,7 @@ from statistics import NormalDist
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.ranks import running_sum
 from . import ir
 
 
@@ -73,11 +74,8 @@ def distinct_values(df: DataFrame, on: Sequence[str], p: float, groups: Sequence
 def weighted_quantile(df: DataFrame, groups: Sequence[str], x: str, weight: str, q: float, name: str = "quantile") -> DataFrame:
     """Smallest value at which the cumulative weight reaches a share q of the group's.
 
-    Equal values are added up before the window, so the rows that meet in a group are its distinct values.
+    Equal values are added up first, and the running total goes by ranges of values, so a large group is not one task's.
     """
-    from pyspark.sql import Window
-
     per = df.where(F.col(x).isNotNull()).groupBy(*groups, x).agg(F.sum(weight).alias("_w"))
-    own = Window.partitionBy(*groups)
-    run = per.withColumn("_run", F.sum("_w").over(own.orderBy(x))).withColumn("_all", F.sum("_w").over(own))
+    run = running_sum(per, groups, x, "_w", "_all", "_run")
     return run.where(F.col("_run") >= F.col("_all") * q).groupBy(*groups).agg(F.min(x).alias(name))

@@ -8,6 +8,8 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .operators.ranks import running_sum
+
 
 def script_size(text: str) -> tuple[int, int, int]:
     """Selections, lines and characters of a script; text in quotes and comments holds no selection."""
@@ -45,9 +47,9 @@ def recurrence(jobs: DataFrame) -> DataFrame:
 
 
 def cdf(df: DataFrame, column: str) -> DataFrame:
-    """Share of rows at or below each value.  Equal values are counted before they meet in the window."""
+    """Share of rows at or below each value."""
     counts = df.where(F.col(column).isNotNull()).groupBy(column).agg(F.count("*").alias("n"))
-    return counts.select(F.col(column), (F.sum("n").over(Window.orderBy(column)) / F.sum("n").over(Window.partitionBy())).alias("share"))
+    return running_sum(counts, [], column, "n").select(F.col(column), (F.col("running") / F.col("total")).alias("share"))
 
 
 def quantiles(df: DataFrame, column: str, q: Sequence[float] = (0.1, 0.25, 0.5, 0.75, 0.9, 0.95, 0.99)) -> DataFrame:

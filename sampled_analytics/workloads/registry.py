@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..engine import Engine
 from ..sources.tables import Catalog
-from . import cases, relops, tpch
+from . import cases, relops, sources, tpch
 from .sqltext import plain_sql, run_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -46,11 +46,11 @@ def queries() -> dict[str, Query]:
         found[f"tpch_q{n:02d}_sampled"] = _sampled(n)
     found["tpch_q05_uniform"] = _sampled(5, keyed=False)
     found["tpch_q05_unpushed"] = _sampled(5, push=False)
-    return found | relops.QUERIES | {n: _text(sql) for n, sql in relops.TEXTS.items()} | cases.QUERIES
+    return found | relops.QUERIES | {n: _text(sql) for n, sql in relops.TEXTS.items()} | cases.QUERIES | sources.QUERIES
 
 
 def oracles() -> dict[str, str]:
     found = {name: plain_sql(sql) for name, sql in tpch.EXACT.items()}
     found |= {f"tpch_q{n:02d}_sampled": plain_sql(sql) for n, sql in tpch.SAMPLED_SQL.items()}
     found["tpch_q05_unpushed"] = found["tpch_q05_sampled"]
-    return found | relops.ORACLES | {n: plain_sql(sql) for n, sql in relops.TEXTS.items()} | cases.ORACLES
+    return found | relops.ORACLES | {n: plain_sql(sql) for n, sql in relops.TEXTS.items()} | cases.ORACLES | sources.ORACLES
