@@ -86,7 +86,7 @@ def windows_of(texts: Texts):
 
 
 def windows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(digest, id, start, stop) of every window of every row."""
+    """(digest, id, place) of every window of every row; place holds start and stop in one number, to keep shuffled rows short."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -94,20 +94,21 @@ def windows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
             for first, _, texts in blocks(texts_of(batch.column(1))):
                 digest, doc, start, stop, _ = windows_of(texts)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(digest.view(np.int64)), pa.array(ids[first + doc]), pa.array(start.astype(np.int32)), pa.array(stop.astype(np.int32))], names=["digest", "id", "start", "stop"]
+                    [pa.array(digest.view(np.int64)), pa.array(ids[first + doc]), pa.array(start << 32 | stop)], names=["digest", "id", "place"]
                 )
 
     named = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull())
-    return named.select(F.col(id_col).cast("long").alias("id"), F.col(text_col)).mapInArrow(run, "digest long, id long, start int, stop int")
+    return named.select(F.col(id_col).cast("long").alias("id"), F.col(text_col)).mapInArrow(run, "digest long, id long, place long")
 
 
 def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Windows that an earlier document holds: (id, start, stop, first_id), bytes of the text; earlier means a smaller id."""
     made = windows(docs, id_col, text_col)
-    # The holders of a digest are counted before the shuffle, so a passage that a third of all documents share is one row per task.
-    first = made.groupBy("digest").agg(F.min("id").alias("first_id"), F.max("id").alias("last_id")).where("first_id < last_id").select("digest", "first_id")
+    # The first holder of a digest is found before the shuffle, so a passage that a third of all documents share is one row per task.
+    first = made.groupBy("digest").agg(F.min("id").alias("first_id"))
     # Sort-merge at every size: hot digests are split by the adaptive skew join.
-    return made.join(first.hint("merge"), "digest").where("id <> first_id").select("id", "start", "stop", "first_id")
+    found = made.join(first.hint("merge"), "digest").where("id <> first_id")
+    return found.select("id", F.shiftright("place", 32).cast("int").alias("start"), F.col("place").bitwiseAND(F.lit(0xFFFFFFFF)).cast("int").alias("stop"), "first_id")
 
 
 def spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
