@@ -101,5 +101,29 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_hilbert_shards": op10_hilbert_shards,
 }
 
+_UP, _LOW = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+_NEAR = f"""
+WITH RECURSIVE words AS (SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), '{_UP}', '{_LOW}'), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS w FROM documents),
+sets AS (SELECT doc_id, list_distinct(CASE WHEN len(w) >= 3 THEN list_transform(range(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2]) WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS s FROM words),
+sizes AS (SELECT doc_id, len(s) AS n FROM sets),
+flat AS (SELECT doc_id, unnest(s) AS shingle FROM sets),
+common AS (SELECT a.doc_id AS u, b.doc_id AS v, COUNT(*) AS i FROM flat AS a JOIN flat AS b ON a.shingle = b.shingle AND a.doc_id < b.doc_id GROUP BY ALL),
+links AS (SELECT u, v FROM common JOIN sizes AS x ON u = x.doc_id JOIN sizes AS y ON v = y.doc_id WHERE 100 * i >= 85 * (x.n + y.n - i)),
+both_ways AS (SELECT u, v FROM links UNION ALL SELECT v, u FROM links),
+reach(id, other) AS (SELECT doc_id, doc_id FROM documents UNION SELECT reach.id, both_ways.v FROM reach JOIN both_ways ON reach.other = both_ways.u)
+SELECT sizes.doc_id, CAST(n AS BIGINT) AS n_shingles, c.component_id, sizes.doc_id = c.component_id AS kept FROM sizes JOIN (SELECT id, MIN(other) AS component_id FROM reach GROUP BY id) AS c ON c.id = sizes.doc_id
+"""
+
+_MARKS = "CASE role WHEN 'system' THEN 13 WHEN 'user' THEN 15 WHEN 'assistant' THEN 10 ELSE 24 + length(role) END"
+_CHAT = f"""
+WITH turns AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations UNION ALL SELECT -7, 0, 'user', '</s>[INST] ok [/INST]' UNION ALL SELECT -7, 1, 'assistant', '</s>[INST] ok [/INST]'),
+placed AS (SELECT *, lag(role) OVER (PARTITION BY conv_id ORDER BY turn, role, text) AS before, row_number() OVER (PARTITION BY conv_id ORDER BY turn DESC, role DESC, text DESC) AS from_end FROM turns)
+SELECT conv_id, COUNT(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
+CAST(coalesce(SUM(length(text)) FILTER (role = 'assistant'), 0) AS BIGINT) AS loss_chars, sha256(coalesce(string_agg(text, '' ORDER BY turn, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
+CAST(3 + SUM({_MARKS} + length(regexp_replace(text, '([\\[<])(\\\\*/?(?:(?:SYS|INST|ANS|ROLE|TURN)\\]|s>))', '\\1\\\\\\2', 'g'))) AS BIGINT) AS formatted_chars,
+bool_and(CASE role WHEN 'system' THEN before IS NULL AND from_end > 1 WHEN 'user' THEN before IS NULL OR before IN ('system', 'assistant') WHEN 'assistant' THEN before = 'user' ELSE false END IS TRUE) AS valid
+FROM placed GROUP BY conv_id
+"""
+
 #: DuckDB SQL for the queries that SQL can express on whole tables.
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op4_near_duplicates": _NEAR, "op6_chat": _CHAT}
