@@ -279,6 +279,8 @@ ORACLES: dict[str, str] = {
     "err_metrics_example": "SELECT 3::BIGINT AS true_groups, 0.333333::DOUBLE AS missed_groups, 0::BIGINT AS extra_groups, 0.175::DOUBLE AS avg_avg_rel_err, 0.275::DOUBLE AS avg_max_rel_err, 0.108333::DOUBLE AS avg_abs_over_true, 0::BIGINT AS zero_truth",
     "ci_uniform": f"SELECT o_orderstatus, ROUND(t, 2) AS total, ROUND(t - {_Z} * sqrt(vt), 2) AS total_lo, ROUND(t + {_Z} * sqrt(vt), 2) AS total_hi, ROUND(n, 2) AS n, ROUND(n - {_Z} * sqrt(vn), 2) AS n_lo, ROUND(n + {_Z} * sqrt(vn), 2) AS n_hi FROM (SELECT o_orderstatus, SUM(o_totalprice) * 10 AS t, SUM(o_totalprice * o_totalprice) * 90 AS vt, COUNT(*) * 10.0::DOUBLE AS n, COUNT(*) * 90.0::DOUBLE AS vn FROM orders WHERE {duckdb_keeps(['o_orderkey'], 0.1, 31)} GROUP BY 1)",
     "ci_universe": f"SELECT o_orderstatus, ROUND(t, 2) AS total, ROUND(t - {_Z} * sqrt(vt), 2) AS total_lo, ROUND(t + {_Z} * sqrt(vt), 2) AS total_hi, ROUND(n, 2) AS n, ROUND(n - {_Z} * sqrt(vn), 2) AS n_lo, ROUND(n + {_Z} * sqrt(vn), 2) AS n_hi FROM (SELECT o_orderstatus, SUM(x) * 10 AS t, SUM(x * x) * 90 AS vt, SUM(m) * 10.0::DOUBLE AS n, SUM(m * m) * 90.0::DOUBLE AS vn FROM (SELECT o_orderstatus, o_custkey, SUM(o_totalprice) AS x, COUNT(*)::DOUBLE AS m FROM orders WHERE {duckdb_keeps(['o_custkey'], 0.1, 31)} GROUP BY ALL) GROUP BY 1)",
+    "ci_mean": f"SELECT o_orderpriority, ROUND(m, 2) AS price, ROUND(m - {_Z} * h, 2) AS price_lo, ROUND(m + {_Z} * h, 2) AS price_hi FROM (SELECT o_orderpriority, avg(o_totalprice) AS m, sqrt(90 * (SUM(o_totalprice * o_totalprice) - COUNT(*) * avg(o_totalprice) * avg(o_totalprice))) / (COUNT(*) * 10) AS h FROM orders WHERE {duckdb_keeps(['o_orderkey'], 0.1, 31)} GROUP BY 1)",
+    "weighted_median": f"WITH kept AS (SELECT event_type, value, CASE WHEN place <= 5 THEN 1.0::DOUBLE ELSE 10.0::DOUBLE END AS w FROM (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY {duckdb_hash(['event_id'], 3)}, event_id) AS place FROM events) WHERE place <= 5 OR {duckdb_keeps(['event_id'], 0.1, 4)}), run AS (SELECT event_type, value, SUM(w) OVER (PARTITION BY event_type ORDER BY value) AS r, SUM(w) OVER (PARTITION BY event_type) AS t FROM kept) SELECT event_type, MIN(value) AS median FROM run WHERE r >= 0.5 * t GROUP BY 1",
     "distinct_values_estimate": f"SELECT COUNT(DISTINCT o_custkey) / 0.1::DOUBLE AS distinct_values FROM orders WHERE {duckdb_keeps(['o_custkey'], 0.1, 31)}",
     "shape_top": f"SELECT o_custkey, ROUND(spent, 2) AS spent FROM {_SPENT} ORDER BY spent DESC, o_custkey LIMIT 10",
     "shape_having": f"SELECT o_custkey, ROUND(spent, 2) AS spent FROM {_SPENT} WHERE spent > 3000000",
