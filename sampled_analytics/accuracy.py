@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -36,6 +36,19 @@ def compare_answers(truth: DataFrame, answer: DataFrame, keys: Sequence[str], ag
     )
 
 
+def bias_study(truth: float, estimate: Callable[[int], DataFrame], seeds: Sequence[int]) -> DataFrame:
+    """Mean relative error over samples of different seeds with its standard error: an unbiased estimator's mean lies within a few of those.
+
+    ``estimate(seed)`` is a DataFrame of one number; all seeds run as one query.
+    """
+    parts = [estimate(s).toDF("estimate").select(F.col("estimate").cast("double")) for s in seeds]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionAll(p)
+    error = F.col("estimate") / F.lit(float(truth)) - 1
+    return out.agg(F.count("*").alias("seeds"), F.avg(error).alias("mean_error"), (F.stddev_samp(error) / F.sqrt(F.count("*"))).alias("standard_error"))
+
+
 def change(before: float, after: float) -> float:
     """Relative change."""
     return (after - before) / before

@@ -7,11 +7,14 @@ import uuid
 from collections.abc import Callable, Sequence
 from dataclasses import asdict, dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from .engine import Choice
+from .functions.hashing import key_hash
 from .plans import ir
+from .plans.lower import to_dataframe
 from .sources.tables import drain
 from .workload import script_size
 
@@ -71,6 +74,35 @@ def operator_height(df: DataFrame) -> int:
     return 1 + max((len(line) - len(line.lstrip(" :+-*")) for line in text.splitlines() if line.strip()), default=0) // 3
 
 
+def task_heights(engine, rel: ir.Rel) -> list[int]:
+    """For each sampler of the planned query the task pass that it runs in: one more than the shuffles below it."""
+    planned = engine.plan(rel).rel
+    return [1 + to_dataframe(s.child, engine.catalog.load)._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") for s in ir.samplers(planned)]
+
+
+def sketch_memory(df: DataFrame, on: Sequence[str], error: float = 1e-4) -> DataFrame:
+    """Per task the rows, largest number of entries and bytes of the distinct sampler's counter."""
+    from .operators.sketch import LossyCounter
+
+    def run(batches):
+        from pyspark import TaskContext
+
+        counter, rows = LossyCounter(error), 0
+        for batch in batches:
+            rows += batch.num_rows
+            counter.ranks(batch.column(0).to_numpy())
+        yield pa.RecordBatch.from_pydict({"task": [TaskContext.get().partitionId()], "rows": [rows], "entries": [counter.most_entries], "bytes": [counter.bytes()]})
+
+    return df.select(key_hash(df, on).alias("k")).mapInArrow(run, "task long, rows long, entries long, bytes long")
+
+
+def selectivity(df: DataFrame, operator: Callable[[DataFrame], DataFrame]) -> tuple[int, int]:
+    """Rows into and out of an operator, both counted in the one pass that runs it."""
+    before, after = Observation(), Observation()
+    drain(operator(df.observe(before, F.count(F.lit(1)).alias("n"))).observe(after, F.count(F.lit(1)).alias("n")))
+    return before.get["n"], after.get["n"]
+
+
 def sampler_rate(spark: SparkSession, scan: DataFrame, operator: Callable[[DataFrame], DataFrame], bytes_in: int, runs: int = 3) -> dict[str, float]:
     """Megabits per second through an operator: the time with it less the time without, best of several runs."""
 

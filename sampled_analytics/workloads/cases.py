@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .. import accuracy, baselines, workload
+from .. import accuracy, baselines, telemetry, workload
 from ..engine import Engine
 from ..functions.hashing import duckdb_hash, duckdb_keeps
 from ..operators import samplers
@@ -262,7 +262,30 @@ def _heights(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "query int, written_height int, planned_height int, written_samplers int, planned_samplers int")
 
 
+def _task_heights(spark: SparkSession, d: str) -> DataFrame:
+    e = _engine(spark, d, extensions=("X-S", "X-A"))
+    rows = [(n, h) for n, build in tpch.SAMPLED.items() for h in telemetry.task_heights(e, build(e, False))]
+    return spark.createDataFrame(rows, "query int, task_height int")
+
+
+def _selectivity(spark: SparkSession, d: str) -> DataFrame:
+    """Rows out of each sampler over rows in, beside the rate asked for."""
+    lines, rows = load(spark, d, "lineitem"), []
+    for p in (0.001, 0.01, 0.1, 0.25):
+        for kind, op in (("uniform", lambda x, p=p: samplers.uniform(x, p, 1)), ("universe", lambda x, p=p: samplers.universe(x, ["l_orderkey"], p, 1)), ("distinct", lambda x, p=p: samplers.distinct(x, ["l_suppkey"], p, 5, 1))):
+            before, after = telemetry.selectivity(lines, op)
+            rows.append((kind, p, before, after, after / max(before, 1)))
+    return spark.createDataFrame(rows, "kind string, p double, rows_in long, rows_out long, selectivity double")
+
+
+def _bias(spark: SparkSession, d: str) -> DataFrame:
+    orders = load(spark, d, "orders")
+    truth = orders.agg(F.sum("o_totalprice")).first()[0]
+    return accuracy.bias_study(truth, lambda s: samplers.uniform(orders, 0.1, s, "w").agg(F.sum(F.col("o_totalprice") * F.col("w"))), range(40))
+
+
 QUERIES: dict[str, Query] = {
+    "task_heights": _task_heights, "selectivity_by_rate": _selectivity, "bias_study": _bias, "sketch_memory": lambda s, d: telemetry.sketch_memory(lineitem_skew(s, d).repartition(4), ["l_partkey"], 1e-3),
     **{f"rule_{n.lower()}": _rule(n) for n in RULES},
     "zipf_groups": _zipf_groups, "zipf_missed_groups": _zipf_missed, "case1_outer_joins": _case1, "case2_explicit": _case2, "case3_wide_strata": _case3, "one_group_eleven_tasks": _one_group,
     "err_metrics_example": _metric_example, "err_metrics_q01": _errors_of(1), "err_metrics_q05": _errors_of(5), "ci_uniform": _ci_uniform, "ci_universe": _ci_universe, "ci_mean": _mean, "distinct_values_estimate": _distinct_estimate,
