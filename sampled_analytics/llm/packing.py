@@ -30,8 +30,10 @@ from .shared import stash
 _MARK = "\x01"
 #: Texts with the mark, or with characters that split() takes as white space and the tokenizer does not, go whole.
 _ODD = re.compile("[\x01\x1c-\x1f]")
-#: Words remembered per worker; beyond it the memory starts anew.
-MEMORY_WORDS = 1_000_000
+#: Punctuation that may close a word.
+_CLOSING = "*$%&#.,!?;:)"
+#: Words of each of the two generations that a worker remembers.
+MEMORY_WORDS = 700_000
 #: Characters of text encoded together.
 RUN_CHARS = 4_000_000
 
@@ -48,26 +50,66 @@ class WordEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.known: dict[str, bytes] = {}
+        self.before: dict[str, bytes] = {}
         mark = self.tokenizer.encode(_MARK, add_special_tokens=False).ids
         self.mark = mark[0] if len(mark) == 1 else None
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        self.ends = np.zeros(max(vocabulary.values()) + 1, dtype=bool)
+        self.ends[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
 
     def _ids(self, text: str) -> bytes:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
-    def _learn(self, new: list[str]) -> None:
+    def _encoded(self, text: str) -> np.ndarray:
+        (got,) = self.tokenizer.encode_batch_fast([text], add_special_tokens=False)
+        return np.asarray(got.ids, dtype="<u4")
+
+    def _keep(self, words: list[str], ids: np.ndarray, starts: list[int], ends: list[int]) -> None:
+        raw = ids.tobytes()
+        self.known.update((w, raw[4 * a : 4 * b]) for w, a, b in zip(words, starts, ends, strict=True))
+
+    def _learn_letters(self, words: list[str]) -> None:
+        """Words of letters alone are one pre-token each: the token that ends a word says where the next begins."""
+        for first in range(0, len(words), 2000):
+            part = words[first : first + 2000]
+            ids = self._encoded(" ".join(part))
+            ends = (np.flatnonzero(self.ends[ids]) + 1).tolist()
+            if len(ends) == len(part):
+                self._keep(part, ids, [0, *ends[:-1]], ends)
+            else:
+                self._learn(part)
+
+    def _learn(self, words: list[str]) -> None:
         """Ids of many words by one call: they go in one text with a mark between them."""
         if self.mark is None:
-            self.known.update((w, self._ids(w)) for w in new)
+            self.known.update((w, self._ids(w)) for w in words)
             return
-        for first in range(0, len(new), 2000):
-            part = new[first : first + 2000]
-            (got,) = self.tokenizer.encode_batch_fast([f" {_MARK} ".join(part)], add_special_tokens=False)
-            ids = np.asarray(got.ids, dtype="<u4")
-            ends = np.append(np.flatnonzero(ids == self.mark), len(ids))
-            raw, start = ids.tobytes(), 0
-            for word, end in zip(part, ends.tolist(), strict=True):
-                self.known[word] = raw[4 * start : 4 * end]
-                start = end + 1
+        for first in range(0, len(words), 2000):
+            part = words[first : first + 2000]
+            ids = self._encoded(f" {_MARK} ".join(part))
+            marks = np.flatnonzero(ids == self.mark).tolist()
+            self._keep(part, ids, [0, *(m + 1 for m in marks)], [*marks, len(ids)])
+
+    def _meet(self, new: set[str]) -> None:
+        """Words not met before.  Most are letters and closing punctuation, which never share a token, and case does not count."""
+        known, cut, letters, others = self.known, [], set(), set()
+        for word in new:
+            core = word.rstrip(_CLOSING)
+            if core.isalpha() and (core.isascii() or max(core) < "\u0180"):
+                low = core.lower() if core.isascii() else core
+                letters.add(low)
+                if core is not word or low != word:
+                    tail = word[len(core) :]
+                    if tail:
+                        others.add(tail)
+                    cut.append((word, low, tail))
+            else:
+                others.add(word)
+        if letters := letters.difference(known):
+            self._learn_letters(list(letters))
+        if others := others.difference(known):
+            self._learn(list(others))
+        known.update((word, known[low] + known[tail] if tail else known[low]) for word, low, tail in cut)
 
     def encode(self, texts: list[str]) -> Iterator[bytes]:
         """Ids of each text; words that none of the runs so far had are encoded once per run of texts."""
@@ -80,11 +122,12 @@ class WordEncoder:
 
     def _run(self, texts: list[str]) -> Iterator[bytes]:
         cut = [None if _ODD.search(t) else t.split() for t in texts]
-        if len(self.known) > MEMORY_WORDS:
-            self.known.clear()
+        if len(self.known) > MEMORY_WORDS:  # words still in use are taken over from the last generation
+            self.before, self.known = self.known, {}
         new = set().union(*(words for words in cut if words)).difference(self.known)
-        if new:
-            self._learn(list(new))
+        self.known.update((w, self.before[w]) for w in new.intersection(self.before))
+        if new := new.difference(self.before):
+            self._meet(new)
         known = self.known.__getitem__
         for text, words in zip(texts, cut, strict=True):
             yield self._ids(text) if words is None else b"".join(map(known, words))
