@@ -8,21 +8,26 @@ from pyspark.sql import functions as F
 from .shared import stash
 
 
-def _smallest(edges: DataFrame) -> DataFrame:
-    """For each node its smallest neighbour or itself; a hub is pre-aggregated before any shuffle."""
-    return edges.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+def _with_smallest(edges: DataFrame) -> DataFrame:
+    """Edges (u, v) with m, the smallest v of each u; a hub's is pre-aggregated before any shuffle.
+
+    The join's key on the right is an expression that the optimizer does not know to be the aggregation's, so both sides
+    are shuffled for the join and the adaptive skew join may split a hub's edges.
+    """
+    m = edges.groupBy("u").agg(F.min("v").alias("m")).select((F.col("u").bitwiseXOR(F.lit(1))).alias("k"), "m")
+    return edges.join(m.hint("merge"), F.col("u") == F.col("k").bitwiseXOR(F.lit(1))).select("u", "v", "m")
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
     """Every larger neighbour of a node is tied to the smallest node of that neighbourhood."""
     both = edges.select("u", "v").union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    return both.join(_smallest(both), "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    return _with_smallest(both).where("v > u").select(F.col("v").alias("u"), F.least("u", "m").alias("v"))
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
     """A node and its smaller neighbours are tied to the smallest of them."""
-    m = edges.groupBy("u").agg(F.min("v").alias("m"))
-    return edges.join(m, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).union(m.select("u", F.col("m").alias("v")))
+    tied = _with_smallest(edges).where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    return tied.union(edges.groupBy("u").agg(F.min("v").alias("v")))
 
 
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
