@@ -77,10 +77,18 @@ def fit(words: np.ndarray, sentence: np.ndarray, doc: np.ndarray, labels: np.nda
     either label's documents lie ``apart`` standard errors from each other.
     """
     docs, n = len(labels), len(doc)
-    vocabulary, index = np.unique(words, return_inverse=True)
+    vocabulary, times = np.unique(words, return_counts=True)
+    vocabulary = vocabulary[times >= least]  # most features are rare: they go before anything is held per occurrence
+    if not len(vocabulary):
+        return ToxicityModel(vocabulary, np.zeros(0), -5.0)
+    index = np.minimum(np.searchsorted(vocabulary, words), len(vocabulary) - 1).astype(np.int32)
+    held = vocabulary[index] == words
+    index, sentence = index[held], sentence[held].astype(np.int32)
+    del words, times, held
     pair = np.unique(index.astype(np.int64) * docs + doc[sentence])
     seen = np.bincount(pair // docs, minlength=len(vocabulary)).astype(float)
     positive = np.bincount(pair // docs, weights=labels[pair % docs], minlength=len(vocabulary))
+    del pair
     n1, n0 = labels.sum(), docs - labels.sum()
     share = seen / max(docs, 1)
     error = np.sqrt(share * (1 - share) * (1 / max(n1, 1) + 1 / max(n0, 1))) + 1e-12
@@ -104,7 +112,7 @@ def fit(words: np.ndarray, sentence: np.ndarray, doc: np.ndarray, labels: np.nda
     return ToxicityModel(vocabulary, w, float(b))
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", most_texts: int = 5000) -> ToxicityModel:
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", most_texts: int = 4000) -> ToxicityModel:
     """Fit on a sample of about ``most_texts`` labelled whole texts (the documented bound), half from either label if there are as many.
 
     Texts are drawn by a hash of their id.  Rows without a label are not used; a label given twice counts by its maximum.
@@ -140,8 +148,10 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     many = got["sentences"].to_numpy()
     base = np.cumsum(many) - many
     words = np.frombuffer(b"".join(got["words"].to_pylist()), dtype=np.uint64)
-    sentence = np.concatenate([np.frombuffer(s, dtype=np.int32) + int(at) for s, at in zip(got["sentence"].to_pylist(), base, strict=True)])
-    return fit(words, sentence.astype(np.int64), np.repeat(np.arange(len(many)), many), got["_y"].to_numpy().astype(float))
+    sentence = np.concatenate([np.frombuffer(s, dtype=np.int32) + np.int32(at) for s, at in zip(got["sentence"].to_pylist(), base, strict=True)])
+    labelled = got["_y"].to_numpy().astype(float)
+    del got, rows
+    return fit(words, sentence, np.repeat(np.arange(len(many)), many), labelled)
 
 
 def toxicity_of(model: ToxicityModel, text: Column) -> Column:
