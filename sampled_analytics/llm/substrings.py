@@ -104,10 +104,12 @@ def windows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 def repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Windows that an earlier document holds: (id, start, stop, first_id), bytes of the text; earlier means a smaller id."""
     made = windows(docs, id_col, text_col)
-    # The first holder of a digest is found before the shuffle, so a passage that a third of all documents share is one row per task.
-    first = made.groupBy("digest").agg(F.min("id").alias("first_id"))
-    # Sort-merge at every size: hot digests are split by the adaptive skew join.
-    found = made.join(first.hint("merge"), "digest").where("id <> first_id")
+    # The holders of a digest are aggregated before the shuffle, so a passage that a third of all documents share is one row per task.
+    first = made.groupBy("digest").agg(F.min("id").alias("first_id"), F.max("id").alias("last_id")).where("first_id < last_id")
+    # The join's key on the right is an expression that the optimizer does not know to be the aggregation's: both sides are shuffled for the
+    # join, and the adaptive skew join may split the holders of a hot digest.  Sort-merge at every size.
+    first = first.select(F.col("digest").bitwiseXOR(F.lit(1)).alias("other"), "first_id")
+    found = made.join(first.hint("merge"), F.col("digest") == F.col("other").bitwiseXOR(F.lit(1))).where("id <> first_id")
     return found.select("id", F.shiftright("place", 32).cast("int").alias("start"), F.col("place").bitwiseAND(F.lit(0xFFFFFFFF)).cast("int").alias("stop"), "first_id")
 
 
