@@ -18,6 +18,8 @@ from pyspark.sql import functions as F
 from .textkit import LOWER, Texts, blocks, seeds, texts_of
 
 FEATURES = 4096
+#: Documents whose feature vectors are held at once.
+MOST_DOCS = 500
 _LETTER = re.compile(r"[^\W\d_]")
 #: Bytes that are no letters become one blank; bytes of other alphabets stay.
 _LETTERS = np.where(np.isin(LOWER, np.arange(97, 123)) | (np.arange(256) >= 128), LOWER, 32).astype(np.uint8)
@@ -119,7 +121,7 @@ def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", i
     @F.arrow_udf("binary")
     def vectors(text: pa.Array) -> pa.Array:
         found = []
-        for _, _, part in blocks(texts_of(text)):
+        for _, _, part in blocks(texts_of(text), most=MOST_DOCS):
             found += [row.tobytes() for row in features(part).astype(np.float16)]
         return pa.array(found, pa.binary())
 
@@ -136,7 +138,7 @@ def language_of(model: LanguageModel | None, text: Column, gap: float = 0.05) ->
     @F.arrow_udf("lang_pred string, score double, ambiguous boolean")
     def predict(column: pa.Array) -> pa.Array:
         names, scores, unsure = [], [], []
-        for first, end, part in blocks(texts_of(column)):
+        for first, end, part in blocks(texts_of(column), most=MOST_DOCS):
             best, share, apart = model.decode(features(part)) if model else (None, None, None)
             for i, text in enumerate(column.slice(first, end - first).to_pylist()):
                 known = model is not None and text is not None and _LETTER.search(text) is not None

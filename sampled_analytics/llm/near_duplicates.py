@@ -27,7 +27,7 @@ from .shared import spread, stash
 from .textkit import U64, Texts, blocks, mix, seeds, shingles_of, texts_of, words_of
 
 #: Documents, and shingles, in one block of a bucket.
-BLOCK_DOCS, BLOCK_SHINGLES = 512, 1_500_000
+BLOCK_DOCS, BLOCK_SHINGLES = 512, 750_000
 _EMPTY = U64(0xFFFFFFFFFFFFFFFF)
 
 

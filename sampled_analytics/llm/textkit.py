@@ -16,7 +16,7 @@ import pyarrow as pa
 U64 = np.uint64
 _GOLDEN = U64(0x9E3779B97F4A7C15)
 _POW_BASE = U64(0x9DDFEA08EB382D69)
-BLOCK_BYTES = 2_000_000
+BLOCK_BYTES = 1_000_000
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -68,12 +68,12 @@ def texts_of(column: pa.Array) -> Texts:
     return Texts(data[offsets[0] : offsets[-1]], offsets - offsets[0])
 
 
-def blocks(texts: Texts, limit: int = BLOCK_BYTES) -> Iterator[tuple[int, int, Texts]]:
-    """Cut into runs of whole documents of about ``limit`` bytes: (first, end, texts)."""
+def blocks(texts: Texts, limit: int = BLOCK_BYTES, most: int = 20_000) -> Iterator[tuple[int, int, Texts]]:
+    """Cut into runs of whole documents of about ``limit`` bytes and at most ``most`` documents: (first, end, texts)."""
     first, n = 0, len(texts)
     while first < n:
         end = int(np.searchsorted(texts.offsets, texts.offsets[first] + limit, side="right")) - 1
-        end = min(max(end, first + 1), n)
+        end = min(max(end, first + 1), first + most, n)
         a, b = texts.offsets[first], texts.offsets[end]
         yield first, end, Texts(texts.data[a:b], texts.offsets[first : end + 1] - a)
         first = end
