@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .shared import stash
+from .textkit import give_back
 
 #: Stands between words that are encoded together; one token of its own.
 _MARK = "\x01"
@@ -33,7 +34,7 @@ _ODD = re.compile("[\x01\x1c-\x1f]")
 #: Punctuation that may close a word.
 _CLOSING = "*$%&#.,!?;:)"
 #: Words of each of the two generations that a worker remembers.
-MEMORY_WORDS = 700_000
+MEMORY_WORDS = 650_000
 #: Characters of text encoded together.
 RUN_CHARS = 4_000_000
 
@@ -148,7 +149,7 @@ def pieces_of(docs: DataFrame, tokenizer: str, capacity: int, separator: int, id
         words, part = encoder(tokenizer), TaskContext.get().partitionId()
         end = np.array([separator], dtype="<u4").tobytes()
         seen = np.zeros(capacity + 1, dtype=np.int64)
-        for batch in batches:
+        for batch in (whole.slice(at, 1000) for whole in batches for at in range(0, whole.num_rows, 1000)):
             who, out = batch.column(0), {k: [] for k in ("row", "piece", "start", "length", "crc", "nth")}
             for row, ids in enumerate(words.encode([t or "" for t in batch.column(1).to_pylist()])):
                 ids += end
@@ -168,6 +169,7 @@ def pieces_of(docs: DataFrame, tokenizer: str, capacity: int, separator: int, id
                  pa.array(out["crc"], pa.int64()), pa.array(np.full(n, part), pa.int32()), pa.array(out["nth"], pa.int64())],
                 names=[id_col, "piece", "start", "length", "ids_crc32", "part", "nth"],
             )
+        give_back()
 
     schema = f"`{id_col}` {id_type}, piece int, start long, length long, ids_crc32 long, part int, nth long"
     return docs.select(F.col(id_col), F.col(text_col)).mapInArrow(cut, schema)

@@ -8,6 +8,7 @@ loop per word.  Long batches are cut into runs of whole documents first
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -68,6 +69,13 @@ def texts_of(column: pa.Array) -> Texts:
     return Texts(data[offsets[0] : offsets[-1]], offsets - offsets[0])
 
 
+def give_back() -> None:
+    """Return freed memory to the system: Python workers live on after a task, beside the next operators' ones."""
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def blocks(texts: Texts, limit: int = BLOCK_BYTES, most: int = 20_000) -> Iterator[tuple[int, int, Texts]]:
     """Cut into runs of whole documents of about ``limit`` bytes and at most ``most`` documents: (first, end, texts)."""
     first, n = 0, len(texts)
@@ -77,6 +85,7 @@ def blocks(texts: Texts, limit: int = BLOCK_BYTES, most: int = 20_000) -> Iterat
         a, b = texts.offsets[first], texts.offsets[end]
         yield first, end, Texts(texts.data[a:b], texts.offsets[first : end + 1] - a)
         first = end
+    give_back()
 
 
 def lowered(data: np.ndarray) -> np.ndarray:
