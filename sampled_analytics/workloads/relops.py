@@ -28,7 +28,7 @@ TEXTS: dict[str, str] = {
     "rel_join_full": "SELECT COALESCE(a, b) AS k, a IS NULL AS no_a, b IS NULL AS no_b FROM (SELECT c_custkey AS a FROM {customer} WHERE c_custkey % 2 = 0) AS x FULL JOIN (SELECT c_custkey AS b FROM {customer} WHERE c_custkey % 3 = 0) AS y ON a = b",
     "rel_join_semi": "SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_totalprice > 400000)",
     "rel_join_anti": "SELECT c_custkey FROM {customer} WHERE NOT EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_totalprice > 400000)",
-    "rel_join_null_safe": "SELECT x.k AS k, COUNT(*) AS n FROM (SELECT NULLIF(c_nationkey, 3) AS k FROM {customer} WHERE c_custkey < 50) AS x JOIN (SELECT NULLIF(s_nationkey, 3) AS k FROM {supplier}) AS y ON x.k IS NOT DISTINCT FROM y.k GROUP BY x.k",
+    "rel_join_null_safe": "SELECT x.k AS k, x.n * y.n AS n FROM (SELECT NULLIF(c_nationkey, 3) AS k, COUNT(*) AS n FROM {customer} GROUP BY NULLIF(c_nationkey, 3)) AS x JOIN (SELECT NULLIF(s_nationkey, 3) AS k, COUNT(*) AS n FROM {supplier} GROUP BY NULLIF(s_nationkey, 3)) AS y ON x.k IS NOT DISTINCT FROM y.k",
     "rel_join_theta": "SELECT a.n_name AS low, b.n_name AS high FROM {nation} AS a JOIN {nation} AS b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey",
     "rel_cross": "SELECT r_name, n_name FROM {region} CROSS JOIN {nation} WHERE r_regionkey <> n_regionkey",
     "rel_join_self": "SELECT a.l_suppkey AS s, COUNT(*) AS pairs FROM {lineitem} AS a JOIN {lineitem} AS b ON a.l_orderkey = b.l_orderkey AND a.l_linenumber < b.l_linenumber WHERE a.l_suppkey = b.l_suppkey GROUP BY a.l_suppkey",
