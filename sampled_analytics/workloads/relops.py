@@ -25,7 +25,7 @@ TEXTS: dict[str, str] = {
     "rel_join_inner": f"SELECT o_orderpriority, COUNT(*) AS n, {_sum('l_extendedprice', 'total')} FROM {{lineitem}} JOIN {{orders}} ON l_orderkey = o_orderkey GROUP BY o_orderpriority",
     "rel_join_left": "SELECT c_custkey, COUNT(o_orderkey) AS orders FROM {customer} LEFT JOIN {orders} ON c_custkey = o_custkey GROUP BY c_custkey",
     "rel_join_right": "SELECT n_name, COUNT(s_suppkey) AS suppliers FROM {supplier} RIGHT JOIN {nation} ON s_nationkey = n_nationkey GROUP BY n_name",
-    "rel_join_full": "SELECT COALESCE(a, b) AS k, a IS NULL AS no_a, b IS NULL AS no_b FROM (SELECT c_custkey AS a FROM {customer} WHERE c_custkey % 2 = 0) AS x FULL JOIN (SELECT c_custkey AS b FROM {customer} WHERE c_custkey % 3 = 0) AS y ON a = b",
+    "rel_join_full": "SELECT COALESCE(a, b) AS k, a IS NULL AS no_a, b IS NULL AS no_b FROM (SELECT DISTINCT CAST(o_orderdate AS DATE) AS a FROM {orders}) AS x FULL JOIN (SELECT DISTINCT CAST(l_shipdate AS DATE) AS b FROM {lineitem}) AS y ON a = b",
     "rel_join_semi": "SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_totalprice > 400000)",
     "rel_join_anti": "SELECT c_custkey FROM {customer} WHERE NOT EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_totalprice > 400000)",
     "rel_join_null_safe": "SELECT x.k AS k, x.n * y.n AS n FROM (SELECT NULLIF(c_nationkey, 3) AS k, COUNT(*) AS n FROM {customer} GROUP BY NULLIF(c_nationkey, 3)) AS x JOIN (SELECT NULLIF(s_nationkey, 3) AS k, COUNT(*) AS n FROM {supplier} GROUP BY NULLIF(s_nationkey, 3)) AS y ON x.k IS NOT DISTINCT FROM y.k",

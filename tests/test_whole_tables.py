@@ -17,3 +17,10 @@ def test_null_safe_join_of_all_customers(spark):
     sides = [Counter(None if k == 3 else k for k in column(t, c)) for t, c in (("customer", "c_nationkey"), ("supplier", "s_nationkey"))]
     got = {r.k: r.n for r in registry.queries()["rel_join_null_safe"](spark, MEDIUM).collect()}
     assert got == {k: n * sides[1][k] for k, n in sides[0].items() if k in sides[1]} and None in got
+
+
+def test_full_join_of_all_days(spark):
+    ordered, shipped = ({x.date() for x in column(t, c)} for t, c in (("orders", "o_orderdate"), ("lineitem", "l_shipdate")))
+    got = sorted(map(tuple, registry.queries()["rel_join_full"](spark, MEDIUM).select("k", "no_a", "no_b").collect()))
+    assert got == [(k, k not in ordered, k not in shipped) for k in sorted(ordered | shipped)]
+    assert ordered - shipped and shipped - ordered and ordered & shipped
