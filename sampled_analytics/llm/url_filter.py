@@ -63,11 +63,12 @@ def host_edges(pages: DataFrame, url_col: str = "url", html_col: str = "html") -
     return found.groupBy("src", "dst").agg(F.count("*").cast("double").alias("weight"))
 
 
-def spread_rank(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, rounds: int = 20, tolerance: float = 1e-6) -> DataFrame:
+def spread_rank(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, rounds: int = 200, tolerance: float = 1e-6) -> DataFrame:
     """Personalised PageRank for several kinds at once.
 
     edges: kind, src, dst, weight; seeds: kind, host, weight.  Result: kind, host, score, each kind's scores summing to 1 if it has a seed.
-    Mass at hosts without outgoing links returns to the seeds.  Every round is written to the shared folder.
+    Mass at hosts without outgoing links returns to the seeds.  Every round is written to the shared folder.  Rounds go on until the scores of all
+    kinds together move by less than ``tolerance``, fewer than 100 by default; an error says so if ``rounds`` are not enough.
     """
     total = seeds.groupBy("kind").agg(F.sum("weight").alias("total"))
     start = seeds.join(F.broadcast(total), "kind").select("kind", "host", (F.col("weight") / F.col("total")).alias("seed"))
@@ -87,6 +88,8 @@ def spread_rank(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, round
         now = new
         if moved_by is None or moved_by < tolerance:
             break
+    else:
+        raise RuntimeError("ranks did not settle")
     return now
 
 

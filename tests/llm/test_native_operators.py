@@ -3,6 +3,7 @@ import random
 import zlib
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from sampled_analytics.llm import chat, sharding, url_filter
@@ -154,3 +155,13 @@ def test_distrust_runs_against_links(spark):
     assert got[2].trust > 0 and got[2].verdict == "allow"
     assert got[3].distrust > 0 and got[3].verdict == "block"
     assert got[5].distrust == 0 and got[5].verdict == "allow" and got[6].verdict == "allow"
+
+
+def test_trust_reaches_the_end_of_a_long_chain(spark):
+    links = [("k", f"h{i}", f"h{i + 1}", 1.0) for i in range(30)]
+    edges, seeds = spark.createDataFrame(links, "kind string, src string, dst string, weight double"), spark.createDataFrame([("k", "h0", 1.0)], "kind string, host string, weight double")
+    got = {r.host: r.score for r in url_filter.spread_rank(edges, seeds).collect()}
+    want = np.array([0.85**i for i in range(31)])  # the end's mass returns to the seed
+    assert np.allclose([got.get(f"h{i}", 0) for i in range(31)], want / want.sum(), atol=1e-5)
+    with pytest.raises(RuntimeError):
+        url_filter.spread_rank(edges, seeds, rounds=20)
