@@ -166,9 +166,9 @@ def nearest(embeddings: DataFrame, queries: Column, k: int = 10, recall: float =
     """The k nearest of each query row found: query_id, rank, vec_id, score (Euclidean distance in double precision).
 
     ``queries`` selects the query rows; every other usable row is a candidate of each.  A query looks into as many parts as reach ``recall`` on vectors
-    held out of the fit.  Nearest first, ties to the smaller id.  Vectors that are null, empty, zero or hold null or non-finite components take no part, nor do vectors of
+    held out of the fit, and into further ones, likeliest first, until they hold k candidates.  Nearest first, ties to the smaller id.  Vectors that are null, empty, zero or hold null or non-finite components take no part, nor do vectors of
     another length than most, nor null ids; a row that repeats an id is a candidate of its own, but no row is a candidate of a query with its
-    own id.  With fewer candidates than k all that the probed parts hold are returned.
+    own id.  With fewer candidates than k in the whole table all of them are returned.
 
     A part of any size is dealt out in blocks of bounded size, each with every query that probes it; each block returns its k
     best per query, and the k best of those are kept.
@@ -181,19 +181,34 @@ def nearest(embeddings: DataFrame, queries: Column, k: int = 10, recall: float =
     rows = rows.where(F.size("v") == sizes["width"])
     router, probed = fit(rows, "v", "id", sizes["count"], recall, parts)
 
-    @F.arrow_udf("array<int>")
-    def routes(column: pa.Array) -> pa.Array:
+    @F.arrow_udf("int")
+    def part_of(column: pa.Array) -> pa.Array:
         x = _matrix(column)
-        got = router.likeliest(x, probed) if router else np.zeros((len(x), 1), dtype=np.int64)
-        return pa.ListArray.from_arrays(pa.array(np.arange(0, got.size + 1, got.shape[1]), pa.int32()), pa.array(got.reshape(-1), pa.int32()))
+        return pa.array(router.likeliest(x, 1)[:, 0] if router else np.zeros(len(x)), pa.int32())
+
+    routed = stash(rows.withColumn("part", part_of("v")), "routed")
+    counted = {r["part"]: r["count"] for r in routed.groupBy("part").count().collect()}
+    holds = np.zeros(len(router.bias) if router else 1, dtype=np.int64)
+    holds[list(counted)] = list(counted.values())
 
-    routed = stash(rows.withColumn("r", routes("v")), "routed")
-    base = routed.select("id", "v", F.element_at("r", 1).alias("part"))
-    by_part = base.groupBy("part").count().withColumn("blocks", F.ceil(F.col("count") / BLOCK).cast("int")).select("part", "blocks")
+    @F.arrow_udf("array<int>")
+    def routes(column: pa.Array, own: pa.Array) -> pa.Array:
+        x = _matrix(column)
+        order = router.likeliest(x, len(holds)) if router else np.zeros((len(x), 1), dtype=np.int64)
+        short = np.cumsum(holds[order], axis=1) < k + own.to_numpy(zero_copy_only=False)[:, None]
+        many = np.minimum(np.maximum(probed, short.sum(axis=1) + 1), len(holds))
+        taken = order[np.arange(len(holds)) < many[:, None]]
+        return pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(many)), pa.int32()), pa.array(taken, pa.int32()))
+
+    base = routed.select("id", "v", "part")
+    by_part = spark.createDataFrame([(p, -(-n // BLOCK)) for p, n in counted.items()], "part int, blocks int")
     # One row per part, of which there are at most 1024.
     of_part = F.broadcast(by_part)
     held = base.join(of_part, "part").select("part", F.pmod(F.xxhash64("id", "v"), F.col("blocks")).cast("int").alias("block"), F.lit(0).alias("side"), "id", "v")
-    asked = routed.where("q").select("id", "v", F.explode("r").alias("part")).join(of_part, "part")
+    # Rows of a query's own id are no candidates; ids that repeat are few.
+    again = routed.groupBy("id").agg(F.count("*").alias("own"), F.max("q").alias("asks")).where("asks and own > 1").select("id", "own")
+    asked = routed.where("q").select("id", "v").join(again, "id", "left")
+    asked = asked.select("id", "v", F.explode(routes("v", F.coalesce("own", F.lit(1)))).alias("part")).join(of_part, "part")
     asked = asked.select("part", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.lit(1).alias("side"), "id", "v")
     work = spread(held.unionByName(asked), "part", "block").sortWithinPartitions("part", "block", "side")
 

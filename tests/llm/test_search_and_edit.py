@@ -220,3 +220,23 @@ def test_partition_is_balanced():
     assert np.bincount(part, minlength=8).max() <= np.ceil(1200 / 8 * 1.1)
     router = ann.train_router(x, part, 8)
     assert (router.likeliest(x, 3) == part[:, None]).any(axis=1).mean() > 0.9
+
+
+def test_sparse_parts_are_filled_up(spark, monkeypatch):
+    weights = np.zeros((66, 3), np.float32)
+    weights[0] = [-1, 0, 1]  # left and right; the middle part stays empty
+    router = ann.Router(np.zeros(2), 1.0, np.zeros((2, 64), np.float32), weights, np.zeros(3, np.float32))
+    monkeypatch.setattr(ann, "fit", lambda *a: (router, 1))
+    rows = [(i, [-10.0 - i, 1.0]) for i in range(40)] + [(i, [10.0 + i, 1.0]) for i in range(50, 54)] + [(60, [20.0, 1.0])] * 8 + [(60, [20.0, 2.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3)
+    got = {}
+    for r in ann.nearest(df, F.col("vec_id").isin(0, 50), 10).collect():
+        got.setdefault(r.query_id, []).append((r.rank, r.vec_id))
+    assert [v for _, v in sorted(got[0])] == list(range(1, 11))
+    assert [v for _, v in sorted(got[50])] == [51, 52, 53] + [60] * 7
+    one = (F.col("vec_id") == 60) & (F.col("embedding")[1] == 2.0)
+    few = ann.nearest(df.where("vec_id in (1, 2) or vec_id >= 60"), one, 10).collect()
+    assert {r.vec_id for r in few} == {1, 2}
+    own = {r.vec_id for r in ann.nearest(df.where("vec_id < 50 or vec_id = 60"), one, 10).collect()}
+    assert own == set(range(10))
+    assert [r.vec_id for r in ann.nearest(df.where("vec_id < 54"), F.col("vec_id") == 53, 10).orderBy("rank").collect()] == [52, 51, 50, *range(7)]
