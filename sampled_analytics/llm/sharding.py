@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .shared import stash, tasks_of
@@ -43,10 +43,24 @@ def hilbert_index(cells: list[np.ndarray], bits: int) -> np.ndarray:
 
 
 def _name_cells(df: DataFrame, column: str, bits: int) -> Column:
-    """Cell of a string column: place of its value among the most frequent ones in sorted order; rarer values and null share cell 0."""
-    common = df.groupBy(column).count().where(f"`{column}` is not null").orderBy(F.desc("count"), column).limit(2**bits - 1)
-    names = sorted(r[0] for r in common.collect())
-    return F.coalesce(F.array_position(F.lit(names).cast("array<string>"), F.col(column)), F.lit(0)).cast("int") if names else F.lit(0)
+    """Cell of a string column: its range in the sorted order of names, each name a range where cells suffice, else ranges of about equal row counts; null is cell 0.
+
+    The names are never on the driver as a whole, only sums per sorted partition and the first name of each cell.
+    """
+    spark, cells = df.sparkSession, 2**bits - 1
+    counted = df.select(F.col(column).alias("name")).where("name is not null").groupBy("name").count()
+    starts = [r["name"] for r in counted.select("name").limit(cells + 1).collect()]
+    if len(starts) > cells:
+        # written, as a range partitioning need not come out the same twice
+        ordered = stash(counted.repartitionByRange(tasks_of(spark), "name").withColumn("part", F.spark_partition_id()), "names")
+        sums = sorted((r["part"], r["rows"]) for r in ordered.groupBy("part").agg(F.sum("count").alias("rows")).collect())
+        ends = np.cumsum([n for _, n in sums])
+        before = spark.createDataFrame([(p, int(e) - n) for (p, n), e in zip(sums, ends, strict=True)], "part int, before long")
+        own = F.coalesce(F.sum("count").over(Window.partitionBy("part").orderBy("name").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        placed = ordered.join(F.broadcast(before), "part").select("name", F.floor((F.col("before") + own) / F.lit(int(ends[-1])) * cells).alias("cell"))
+        starts = [r["name"] for r in placed.groupBy("cell").agg(F.min("name").alias("name")).collect()]
+    # Code points and UTF-8 bytes sort alike.
+    return F.coalesce(F.size(F.filter(F.lit(sorted(starts)).cast("array<string>"), lambda s: s <= F.col(column))), F.lit(0)) if starts else F.lit(0)
 
 
 def _number_cells(df: DataFrame, column: str, bits: int) -> Column:

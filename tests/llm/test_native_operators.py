@@ -165,3 +165,17 @@ def test_trust_reaches_the_end_of_a_long_chain(spark):
     assert np.allclose([got.get(f"h{i}", 0) for i in range(31)], want / want.sum(), atol=1e-5)
     with pytest.raises(RuntimeError):
         url_filter.spread_rank(edges, seeds, rounds=20)
+
+
+def test_rare_names_have_narrow_cells(spark):
+    counts = {f"n{i:03d}": 1 + i % 3 for i in range(300)} | {"n150é": 400}
+    rows = [(n,) for n, k in counts.items() for _ in range(k)] + [(None,)] * 3
+    df = spark.createDataFrame(rows, "source string").repartition(3)
+    cell = {r.source: r.cell for r in df.select("source", sharding._name_cells(df, "source", 6).alias("cell")).collect()}
+    assert cell.pop(None) == 0 and [cell[n] for n in sorted(counts)] == sorted(cell.values())
+    assert min(cell.values()) == 1 and max(cell.values()) <= 63
+    for c in set(cell.values()):  # a cell ends with the name that goes beyond its share
+        names = sorted(n for n in cell if cell[n] == c)
+        assert sum(counts[n] for n in names[:-1]) <= sum(counts.values()) / 63 + 1
+    few = spark.createDataFrame([("b",), ("a",), ("a",), (None,)], "source string")
+    assert {r.source: r.cell for r in few.select("source", sharding._name_cells(few, "source", 6).alias("cell")).collect()} == {None: 0, "a": 1, "b": 2}
