@@ -15,7 +15,6 @@ table gives an empty result.
 from __future__ import annotations
 
 import functools
-import re
 import zlib
 from collections.abc import Iterator
 
@@ -25,113 +24,155 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .shared import stash
-from .textkit import give_back
+from .textkit import LOWER, SPACE, Texts, blocks, hash_runs, runs, texts_of
 
 #: Stands between words that are encoded together; one token of its own.
-_MARK = "\x01"
-#: Texts with the mark, or with characters that split() takes as white space and the tokenizer does not, go whole.
-_ODD = re.compile("[\x01\x1c-\x1f]")
+_MARK = b"\x01"
+_ASCII = np.zeros(256, dtype=bool)
+_ASCII[[*range(65, 91), *range(97, 123)]] = True
 #: Punctuation that may close a word.
-_CLOSING = "*$%&#.,!?;:)"
-#: Words of each of the two generations that a worker remembers.
-MEMORY_WORDS = 650_000
-#: Characters of text encoded together.
-RUN_CHARS = 4_000_000
+_CLOSING = np.zeros(256, dtype=bool)
+_CLOSING[list(b"*$%&#.,!?;:)")] = True
+#: Words that a worker remembers, and bytes of their ids: some ten megabytes in all.
+MEMORY_WORDS, MEMORY_BYTES = 300_000, 8_000_000
+#: Bytes of text encoded together.
+RUN_BYTES = 1_000_000
+
+
+def _letters(data: np.ndarray) -> np.ndarray:
+    """Bytes of letters below U+0180 that lower case leaves one letter; no token spans one of these and closing punctuation."""
+    lead = (data >= 0xC3) & (data <= 0xC5)
+    after = np.append(data[1:], np.uint8(0))
+    odd = (data == 0xC3) & ((after == 0x97) | (after == 0xB7)) | (data == 0xC4) & (after == 0xB0)
+    lead &= ~odd
+    both = lead.copy()
+    both[1:] |= lead[:-1]
+    return _ASCII[data] | both
 
 
 class WordEncoder:
-    """Token ids as bytes (little-endian, 32 bit) of whole texts, encoding each distinct word once.
+    """Token ids (little-endian, 32 bit) of whole texts, encoding each distinct word once.
 
-    The tokenizer's pre-splitting never lets a token span white space, so a text's ids are its words' ids in
-    order.  ``encode`` of a whole text is used where that split is not certain to agree.
+    The tokenizer's pre-splitting never lets a token span white space, so a text's ids are its words' ids in order.  Words are
+    known by a 64-bit hash in sorted arrays of bounded size: a word that none of the remembered ones is meets one of their hashes by chance
+    once in 6e13.  When the bound is reached only the words of the run at hand stay.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[str, bytes] = {}
-        self.before: dict[str, bytes] = {}
-        mark = self.tokenizer.encode(_MARK, add_special_tokens=False).ids
+        mark = self.tokenizer.encode(_MARK.decode(), add_special_tokens=False).ids
         self.mark = mark[0] if len(mark) == 1 else None
         vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
         self.ends = np.zeros(max(vocabulary.values()) + 1, dtype=bool)
         self.ends[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
+        self.key, self.at, self.many, self.ids = np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, np.int32), np.zeros(0, "<u4")
 
-    def _ids(self, text: str) -> bytes:
-        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
-
-    def _encoded(self, text: str) -> np.ndarray:
-        (got,) = self.tokenizer.encode_batch_fast([text], add_special_tokens=False)
+    def _encoded(self, text: bytes) -> np.ndarray:
+        (got,) = self.tokenizer.encode_batch_fast([text.decode()], add_special_tokens=False)
         return np.asarray(got.ids, dtype="<u4")
 
-    def _keep(self, words: list[str], ids: np.ndarray, starts: list[int], ends: list[int]) -> None:
-        raw = ids.tobytes()
-        self.known.update((w, raw[4 * a : 4 * b]) for w, a, b in zip(words, starts, ends, strict=True))
-
-    def _learn_letters(self, words: list[str]) -> None:
+    def _one_by_one(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        each = [self._encoded(w) for w in words]
+        return np.concatenate(each), np.array([len(e) for e in each])
+
+    def _marked(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids, and how many each word has, of words in one text with a mark between them."""
+        if self.mark is None or any(_MARK in w for w in words):
+            return self._one_by_one(words)
+        ids = self._encoded((b" " + _MARK + b" ").join(words))
+        marks = np.flatnonzero(ids == self.mark)
+        if len(marks) != len(words) - 1:
+            return self._one_by_one(words)
+        return ids[ids != self.mark], np.diff(marks, prepend=-1, append=len(ids)) - 1
+
+    def _spelt(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Words of letters alone are one pre-token each: the token that ends a word says where the next begins."""
-        for first in range(0, len(words), 2000):
-            part = words[first : first + 2000]
-            ids = self._encoded(" ".join(part))
-            ends = (np.flatnonzero(self.ends[ids]) + 1).tolist()
-            if len(ends) == len(part):
-                self._keep(part, ids, [0, *ends[:-1]], ends)
-            else:
-                self._learn(part)
-
-    def _learn(self, words: list[str]) -> None:
-        """Ids of many words by one call: they go in one text with a mark between them."""
-        if self.mark is None:
-            self.known.update((w, self._ids(w)) for w in words)
-            return
-        for first in range(0, len(words), 2000):
-            part = words[first : first + 2000]
-            ids = self._encoded(f" {_MARK} ".join(part))
-            marks = np.flatnonzero(ids == self.mark).tolist()
-            self._keep(part, ids, [0, *(m + 1 for m in marks)], [*marks, len(ids)])
-
-    def _meet(self, new: set[str]) -> None:
-        """Words not met before.  Most are letters and closing punctuation, which never share a token, and case does not count."""
-        known, cut, letters, others = self.known, [], set(), set()
-        for word in new:
-            core = word.rstrip(_CLOSING)
-            if core.isalpha() and (core.isascii() or max(core) < "\u0180"):
-                low = core.lower() if core.isascii() else core
-                letters.add(low)
-                if core is not word or low != word:
-                    tail = word[len(core) :]
-                    if tail:
-                        others.add(tail)
-                    cut.append((word, low, tail))
-            else:
-                others.add(word)
-        if letters := letters.difference(known):
-            self._learn_letters(list(letters))
-        if others := others.difference(known):
-            self._learn(list(others))
-        known.update((word, known[low] + known[tail] if tail else known[low]) for word, low, tail in cut)
-
-    def encode(self, texts: list[str]) -> Iterator[bytes]:
-        """Ids of each text; words that none of the runs so far had are encoded once per run of texts."""
-        first, size = 0, 0
-        for at, text in enumerate(texts):
-            size += len(text)
-            if size >= RUN_CHARS or at == len(texts) - 1:
-                yield from self._run(texts[first : at + 1])
-                first, size = at + 1, 0
-
-    def _run(self, texts: list[str]) -> Iterator[bytes]:
-        cut = [None if _ODD.search(t) else t.split() for t in texts]
-        if len(self.known) > MEMORY_WORDS:  # words still in use are taken over from the last generation
-            self.before, self.known = self.known, {}
-        new = set().union(*(words for words in cut if words)).difference(self.known)
-        self.known.update((w, self.before[w]) for w in new.intersection(self.before))
-        if new := new.difference(self.before):
-            self._meet(new)
-        known = self.known.__getitem__
-        for text, words in zip(texts, cut, strict=True):
-            yield self._ids(text) if words is None else b"".join(map(known, words))
+        ids = self._encoded(b" ".join(words))
+        ends = np.flatnonzero(self.ends[ids]) + 1
+        return (ids, np.diff(ends, prepend=0)) if len(ends) == len(words) else self._marked(words)
+
+    def _learn(self, data: np.ndarray, starts: np.ndarray, ends: np.ndarray, spelt: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of new words, where each word's begin and how many they are."""
+        raw, at, many, found, size = data.tobytes(), np.zeros(len(starts), np.int64), np.zeros(len(starts), np.int64), [], 0
+        for mine, encode in ((np.flatnonzero(spelt), self._spelt), (np.flatnonzero(~spelt), self._marked)):
+            for first in range(0, len(mine), 2000):
+                part = mine[first : first + 2000]
+                ids, counts = encode([raw[a:b] for a, b in zip(starts[part].tolist(), ends[part].tolist(), strict=True)])
+                at[part], many[part] = size + np.cumsum(counts) - counts, counts
+                found.append(ids)
+                size += len(ids)
+        return np.concatenate(found), at, many
+
+    def _keep(self, chosen: np.ndarray) -> None:
+        """Forget all words but the chosen ones."""
+        at, many = self.at[chosen], self.many[chosen]
+        self.ids, self.key, self.many = self.ids[_places(at, many)], self.key[chosen], many
+        self.at = (np.cumsum(many) - many).astype(np.int32)
+
+    def _run(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of a run of texts, and how many each text has."""
+        starts, ends = runs(~SPACE[data], offsets)
+        if not len(starts):
+            return np.zeros(0, "<u4"), np.zeros(len(offsets) - 1, np.int64)
+        # A word of letters and closing punctuation is two units, known apart; case does not count in its letters.
+        letters = _letters(data)
+        last = np.maximum.accumulate(np.where(letters, np.arange(1, len(data) + 1, dtype=np.int32), 0))
+        core = np.maximum(last[ends - 1], starts)
+        seen = np.concatenate([[0], np.cumsum(letters, dtype=np.int32)])
+        closing = np.concatenate([[0], np.cumsum(_CLOSING[data], dtype=np.int32)])
+        spelt = (core > starts) & (seen[core] - seen[starts] == core - starts) & (closing[ends] - closing[core] == ends - core)
+        two = spelt & (core < ends)
+        width = 1 + two
+        first = np.cumsum(width) - width
+        begin, end, plain = (np.empty(int(width.sum()), dtype=k) for k in (np.int64, np.int64, bool))
+        begin[first], end[first], plain[first] = starts, np.where(spelt, core, ends), spelt
+        tail = first[two] + 1
+        begin[tail], end[tail], plain[tail] = core[two], ends[two], False
+        inside = np.zeros(len(data) + 1, dtype=np.int8)
+        inside[starts[spelt]], inside[core[spelt]] = 1, -1
+        data = np.where(np.cumsum(inside[:-1], dtype=np.int8) > 0, LOWER[data], data)
+        key, example, unit = np.unique(hash_runs(data, begin, end), return_index=True, return_inverse=True)
+        place = np.searchsorted(self.key, key)
+        known = np.zeros(len(key), dtype=bool)
+        some = place < len(self.key)
+        known[some] = self.key[place[some]] == key[some]
+        if not known.all():
+            if len(self.key) + (~known).sum() > MEMORY_WORDS or 4 * len(self.ids) > MEMORY_BYTES:
+                self._keep(place[known])
+                place = np.searchsorted(self.key, key)
+            new = example[~known]
+            ids, at, many = self._learn(data, begin[new], end[new], plain[new])
+            self.key = np.insert(self.key, place[~known], key[~known])
+            self.at = np.insert(self.at, place[~known], len(self.ids) + at)
+            self.many = np.insert(self.many, place[~known], many)
+            self.ids = np.concatenate([self.ids, ids])
+            place = np.searchsorted(self.key, key)
+        mine = place[unit]
+        many = self.many[mine]
+        edges = np.concatenate([[0], np.cumsum(many, dtype=np.int64)])
+        return self.ids[_places(self.at[mine], many)], np.diff(edges[np.searchsorted(begin, offsets)])
+
+    def encode(self, texts: Texts) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts in turn, and how many each has.  Longer texts are encoded in runs of whole words."""
+        ids, counts, first = [], np.zeros(len(texts), dtype=np.int64), 0
+        while first < len(texts.data):
+            end = min(first + RUN_BYTES, len(texts.data))
+            while end < len(texts.data) and not SPACE[texts.data[end]]:
+                more = np.flatnonzero(SPACE[texts.data[end : end + 65536]])
+                end = end + int(more[0]) if len(more) else min(end + 65536, len(texts.data))
+            got, many = self._run(texts.data[first:end], np.clip(texts.offsets - first, 0, end - first))
+            ids.append(got)
+            counts += many
+            first = end
+        return np.concatenate(ids) if ids else np.zeros(0, "<u4"), counts
+
+
+def _places(at: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """Places at, at + 1, ... of every run of ``many``, one run after another."""
+    before = np.cumsum(many, dtype=np.int64) - many
+    return np.repeat(at - before, many) + np.arange(int(many.sum()), dtype=np.int64)
 
 
 @functools.cache
@@ -149,27 +190,28 @@ def pieces_of(docs: DataFrame, tokenizer: str, capacity: int, separator: int, id
         words, part = encoder(tokenizer), TaskContext.get().partitionId()
         end = np.array([separator], dtype="<u4").tobytes()
         seen = np.zeros(capacity + 1, dtype=np.int64)
-        for batch in (whole.slice(at, 1000) for whole in batches for at in range(0, whole.num_rows, 1000)):
-            who, out = batch.column(0), {k: [] for k in ("row", "piece", "start", "length", "crc", "nth")}
-            for row, ids in enumerate(words.encode([t or "" for t in batch.column(1).to_pylist()])):
-                ids += end
-                total = len(ids) // 4
-                for piece, start in enumerate(range(0, total, capacity)):
-                    length = min(capacity, total - start)
-                    out["row"].append(row)
-                    out["piece"].append(piece)
-                    out["start"].append(start)
-                    out["length"].append(length)
-                    out["crc"].append(zlib.crc32(ids[4 * start : 4 * (start + length)]))
-                    out["nth"].append(seen[length])
-                    seen[length] += 1
-            n = len(out["row"])
-            yield pa.RecordBatch.from_arrays(
-                [who.take(pa.array(out["row"], pa.int32())), pa.array(out["piece"], pa.int32()), pa.array(out["start"], pa.int64()), pa.array(out["length"], pa.int64()),
-                 pa.array(out["crc"], pa.int64()), pa.array(np.full(n, part), pa.int32()), pa.array(out["nth"], pa.int64())],
-                names=[id_col, "piece", "start", "length", "ids_crc32", "part", "nth"],
-            )
-        give_back()
+        for batch in batches:
+            for head, _, texts in blocks(texts_of(batch.column(1)), RUN_BYTES):
+                ids, counts = words.encode(texts)
+                raw, out = memoryview(ids.view(np.uint8)), {k: [] for k in ("row", "piece", "start", "length", "crc", "nth")}
+                for row, (stop, total) in enumerate(zip(np.cumsum(counts).tolist(), (counts + 1).tolist(), strict=True), head):
+                    base = stop - total + 1
+                    for piece, start in enumerate(range(0, total, capacity)):
+                        length = min(capacity, total - start)
+                        crc = zlib.crc32(raw[4 * (base + start) : 4 * min(base + start + length, stop)])
+                        out["row"].append(row)
+                        out["piece"].append(piece)
+                        out["start"].append(start)
+                        out["length"].append(length)
+                        out["crc"].append(zlib.crc32(end, crc) if start + length == total else crc)
+                        out["nth"].append(seen[length])
+                        seen[length] += 1
+                n = len(out["row"])
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0).take(pa.array(out["row"], pa.int32())), pa.array(out["piece"], pa.int32()), pa.array(out["start"], pa.int64()), pa.array(out["length"], pa.int64()),
+                     pa.array(out["crc"], pa.int64()), pa.array(np.full(n, part), pa.int32()), pa.array(out["nth"], pa.int64())],
+                    names=[id_col, "piece", "start", "length", "ids_crc32", "part", "nth"],
+                )
 
     schema = f"`{id_col}` {id_type}, piece int, start long, length long, ids_crc32 long, part int, nth long"
     return docs.select(F.col(id_col), F.col(text_col)).mapInArrow(cut, schema)

@@ -2,15 +2,19 @@ import itertools
 import zlib
 
 import numpy as np
+import pyarrow as pa
 from sampled_analytics import _tokenizer_assets
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
+from sampled_analytics.llm import packing
 from sampled_analytics.llm.packing import WordEncoder, fullest, pack, plan
+from sampled_analytics.llm.textkit import texts_of
 
 PATH = _tokenizer_assets.path("word_bpe_49k.json")
+WORDS, WHOLE = WordEncoder(PATH), Tokenizer.from_file(PATH)
 
 
 @settings(max_examples=150, deadline=None)
@@ -43,15 +47,28 @@ def test_plan_places_everything_once(histogram):
     assert len(fill) <= max(2 * -(-total // 64), 1)
 
 
-TEXTS = ["", "Hello, World's end", "a\x1cb c", "x\x01y z", "ÉCOLE ǅ İstanbul ὈΔΥΣΣΕΎΣ", "don't!'t 12a3 <|endoftext|> ok", "    a b　c\r\n", "é café ́x", "!'ll we'll *** a***'s", "tab\tnew\x85line ​ zero"]
+TEXTS = ["", "Hello, World's end", "a\x1cb c", "x\x01y z", "ÉCOLE ǅ İstanbul ὈΔΥΣΣΕΎΣ", "don't!'t 12a3 <|endoftext|> ok", "    a b　c\r\n", "é café ́x", "!'ll we'll *** a***'s", "İ! Straße, ×, ÷! É) éa* naïve; x€,", "tab\tnew\x85line ​ zero"]
 
 
-@settings(max_examples=150, deadline=None)
+@settings(max_examples=300, deadline=None)
 @given(st.lists(st.text(max_size=40), min_size=1, max_size=5))
 def test_words_encode_like_whole_texts(texts):
-    words, whole = WordEncoder(PATH), Tokenizer.from_file(PATH)
-    for text, ids in zip([*texts, *TEXTS], words.encode([*texts, *TEXTS]), strict=True):
-        assert np.frombuffer(ids, "<u4").tolist() == whole.encode(text, add_special_tokens=False).ids
+    for _ in range(2):  # met for the first time, then remembered
+        ids, counts = WORDS.encode(texts_of(pa.array([*texts, *TEXTS])))
+        for text, mine in zip([*texts, *TEXTS], np.split(ids, np.cumsum(counts)[:-1]), strict=True):
+            assert mine.tolist() == WHOLE.encode(text, add_special_tokens=False).ids
+
+
+def test_small_memory_and_long_texts_change_nothing(monkeypatch):
+    whole = Tokenizer.from_file(PATH)
+    texts = [" ".join(f"w{i % 97}x{j} École, ABC{i}." for i in range(j * 7)) for j in range(30)] + ["x" * 500, "a " * 300, ""]
+    monkeypatch.setattr(packing, "MEMORY_WORDS", 40)
+    monkeypatch.setattr(packing, "RUN_BYTES", 100)
+    words = WordEncoder(PATH)
+    ids, counts = words.encode(texts_of(pa.array(texts)))
+    assert len(words.key) <= 140
+    for text, mine in zip(texts, np.split(ids, np.cumsum(counts)[:-1]), strict=True):
+        assert mine.tolist() == whole.encode(text, add_special_tokens=False).ids
 
 
 def test_pack_round_trip(spark):
