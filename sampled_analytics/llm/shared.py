@@ -12,13 +12,26 @@ from pyspark.sql import DataFrame, SparkSession
 _WRITTEN: list[tuple[SparkSession, str]] = []
 
 
+def free_name(name: str, *taken: DataFrame) -> str:
+    """The name, with underscores put before it until no column of the frames has it; letter case does not tell names apart."""
+    there = {c.lower() for df in taken for c in df.columns}
+    while name.lower() in there:
+        name = f"_{name}"
+    return name
+
+
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's ``spark.checkpoint.dir``; a folder of our own only where none is set (tests)."""
+    """The cluster's ``spark.checkpoint.dir``.
+
+    Only where all tasks run in this one process may a folder of its own stand in; elsewhere other machines could not read it.
+    """
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
         context = spark.sparkContext
         folder = context.getConf().get("spark.checkpoint.dir") or context.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         folder = tempfile.mkdtemp(prefix="shared-tables-")
         spark.sparkContext.setCheckpointDir(folder)
     return folder.rstrip("/")
