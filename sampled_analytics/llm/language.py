@@ -7,7 +7,6 @@ the two nearest are close, the result is flagged as ambiguous.
 
 from __future__ import annotations
 
-import re
 from dataclasses import dataclass
 
 import numpy as np
@@ -20,7 +19,8 @@ from .textkit import LOWER, Texts, blocks, seeds, texts_of
 FEATURES = 4096
 #: Documents whose feature vectors are held at once.
 MOST_DOCS = 500
-_LETTER = re.compile(r"[^\W\d_]")
+#: A text without one has no language; categories of number signs are no letters.
+LETTER = r"\p{L}"
 #: Bytes that are no letters become one blank; bytes of other alphabets stay.
 _LETTERS = np.where(np.isin(LOWER, np.arange(97, 123)) | (np.arange(256) >= 128), LOWER, 32).astype(np.uint8)
 UNKNOWN = "und"
@@ -105,18 +105,22 @@ def fit(x: np.ndarray, labels: np.ndarray, steps: int = 250, rate: float = 4.0,
     return LanguageModel(names, code, w, b, (trust / trust.sum()).astype(np.float32) * min(4.0, code.shape[1]))
 
 
-def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", most_texts: int = 4000) -> LanguageModel | None:
-    """Fit on a sample of about ``most_texts`` whole texts (the documented bound), equal shares of each language.
+def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", most_texts: int = 4000) -> LanguageModel | None:
+    """Fit on a sample of about ``most_texts`` different whole texts (the documented bound), equal shares of each language.
 
-    Texts are drawn by a hash of their id, so the sample does not depend on the layout.  None without any labelled text.
+    Texts are drawn by a hash of what they hold, so the sample does not depend on the layout, and repeated rows count once.  What reaches the driver
+    are that many feature vectors of fixed size.  None without any labelled text.
     """
-    labelled = labelled.where(F.col(lang_col).isNotNull() & F.col(text_col).rlike(r"\p{L}"))
-    counts = {r[0]: r[1] for r in labelled.groupBy(lang_col).count().collect()}
+    labelled = labelled.select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).where(F.col("lang").isNotNull() & F.col("text").rlike(LETTER))
+    different = F.approx_count_distinct(F.xxhash64("text")).alias("n")
+    counts = {r["lang"]: max(1, r["n"]) for r in labelled.groupBy("lang").agg(different).limit(most_texts + 1).collect()}
     if not counts:
         return None
-    share = max(2, most_texts // len(counts))
+    if 2 * len(counts) > most_texts:
+        raise ValueError(f"more than {most_texts // 2} languages; raise most_texts")
+    share = most_texts // len(counts)
     cut = F.create_map(*(x for name, n in counts.items() for x in (F.lit(name), F.lit(min(1.0, share / n)))))
-    drawn = F.pmod(F.xxhash64(F.lit(20), F.col(id_col)), F.lit(1_000_003)) < F.try_element_at(cut, F.col(lang_col)) * 1_000_003
+    drawn = F.pmod(F.xxhash64(F.lit(20), F.col("text")), F.lit(1_000_003)) < F.try_element_at(cut, F.col("lang")) * 1_000_003
 
     @F.arrow_udf("binary")
     def vectors(text: pa.Array) -> pa.Array:
@@ -125,7 +129,7 @@ def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", i
             found += [row.tobytes() for row in features(part).astype(np.float16)]
         return pa.array(found, pa.binary())
 
-    got = labelled.where(drawn).select(F.col(lang_col).alias("lang"), vectors(F.col(text_col)).alias("x")).toArrow().sort_by([("lang", "ascending"), ("x", "ascending")])
+    got = labelled.where(drawn).dropDuplicates().select("lang", vectors("text").alias("x")).toArrow().sort_by([("lang", "ascending"), ("x", "ascending")])
     if not got.num_rows:
         return None
     x = np.frombuffer(b"".join(got["x"].to_pylist()), dtype=np.float16).reshape(got.num_rows, FEATURES).astype(np.float32)
@@ -133,21 +137,28 @@ def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", i
 
 
 def language_of(model: LanguageModel | None, text: Column, gap: float = 0.05) -> Column:
-    """Struct (lang_pred, score, ambiguous) of whole texts; ``und`` with score 0 for null texts and texts without a letter."""
+    """Struct (lang_pred, score, ambiguous) of whole texts; ``und`` with score 0 for null texts and texts without a letter.
+
+    Of languages that are equally near the first by name wins, and the result is flagged as ambiguous.
+    """
 
     @F.arrow_udf("lang_pred string, score double, ambiguous boolean")
     def predict(column: pa.Array) -> pa.Array:
         names, scores, unsure = [], [], []
+        present = column.is_valid().to_numpy(zero_copy_only=False)
         for first, end, part in blocks(texts_of(column), most=MOST_DOCS):
-            best, share, apart = model.decode(features(part)) if model else (None, None, None)
-            for i, text in enumerate(column.slice(first, end - first).to_pylist()):
-                known = model is not None and text is not None and _LETTER.search(text) is not None
-                names.append(model.names[best[i]] if known else UNKNOWN)
-                scores.append(float(share[i]) if known else 0.0)
-                unsure.append(bool(apart[i] < gap) if known else True)
-        return pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(scores, pa.float64()), pa.array(unsure, pa.bool_())], names=["lang_pred", "score", "ambiguous"])
-
-    return predict(text)
+            known = present[first:end] & (model is not None)
+            if model is None:
+                best, share, apart = np.zeros(len(known), np.int64), np.zeros(len(known)), np.zeros(len(known))
+            else:
+                best, share, apart = model.decode(features(part))
+            names += [model.names[i] if k else UNKNOWN for i, k in zip(best.tolist(), known.tolist(), strict=True)]
+            scores.append(np.where(known, share, 0.0))
+            unsure.append(~known | (apart < gap))
+        flat = lambda parts, kind: pa.array(np.concatenate(parts) if parts else [], kind)
+        return pa.StructArray.from_arrays([pa.array(names, pa.string()), flat(scores, pa.float64()), flat(unsure, pa.bool_())], names=["lang_pred", "score", "ambiguous"])
+
+    return predict(F.when(text.rlike(LETTER), text))
 
 
 def identify(docs: DataFrame, model: LanguageModel | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
