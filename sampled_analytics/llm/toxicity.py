@@ -13,6 +13,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .shared import stash
 from .textkit import LOWER, Texts, blocks, hash_runs, lowered, seeds, texts_of, words_of
 
 _BYTES = np.arange(256)
@@ -112,17 +113,19 @@ def fit(words: np.ndarray, sentence: np.ndarray, doc: np.ndarray, labels: np.nda
     return ToxicityModel(vocabulary, w, float(b))
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", most_texts: int = 4000) -> ToxicityModel:
-    """Fit on a sample of about ``most_texts`` labelled whole texts (the documented bound), half from either label if there are as many.
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", most_texts: int = 4000, most_bytes: int = 48_000_000) -> ToxicityModel:
+    """Fit on a sample of about ``most_texts`` labelled whole texts, half from either label if there are as many, and about ``most_bytes`` of their features.
 
-    Texts are drawn by a hash of their id.  Rows without a label are not used; a label given twice counts by its maximum.
+    Both are documented bounds of what reaches the driver.  Texts are drawn by a hash of their id, then by one of id and text; a text with more than an
+    eighth of the bytes is not used to fit.  Rows without a label are not used; a label given twice counts by its maximum.
     """
-    known = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("_id")).agg(F.max(label_col).cast("int").alias("_y"))
-    counts = {r[0]: r[1] for r in known.groupBy("_y").count().collect()}
+    known = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("key")).agg(F.max(F.col(label_col) > 0).cast("int").alias("y"))
+    counts = {r[0]: r[1] for r in known.groupBy("y").count().collect()}
+    nothing = ToxicityModel(np.zeros(0, np.uint64), np.zeros(0), -5.0)
     if not counts:
-        return ToxicityModel(np.zeros(0, np.uint64), np.zeros(0), -5.0)
+        return nothing
     cut = F.create_map(*(x for y, n in counts.items() for x in (F.lit(y), F.lit(min(1.0, most_texts / 2 / n)))))
-    drawn = known.where(F.pmod(F.xxhash64(F.lit(5), "_id"), F.lit(1_000_003)) < F.try_element_at(cut, "_y") * 1_000_003)
+    drawn = known.where(F.pmod(F.xxhash64(F.lit(5), "key"), F.lit(1_000_003)) < F.try_element_at(cut, "y") * 1_000_003)
 
     @F.arrow_udf("words binary, sentence binary, sentences int")
     def instances(text: pa.Array) -> pa.Array:
@@ -140,16 +143,21 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
                 out[2].append(int(by_doc[i + 1] - by_doc[i]))
         return pa.StructArray.from_arrays([pa.array(out[0], pa.binary()), pa.array(out[1], pa.binary()), pa.array(out[2], pa.int32())], names=["words", "sentence", "sentences"])
 
-    # The sample is bounded by most_texts, so it is a side of checked size.
-    rows = docs.join(F.broadcast(drawn), F.col(id_col) == F.col("_id")).select("_id", "_y", instances(F.col(text_col)).alias("x"))
-    got = rows.select("_id", "_y", "x.words", "x.sentence", "x.sentences").toArrow().sort_by("_id")
+    # The sample of ids is bounded by most_texts, so it is a side of checked size.
+    named = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    rows = named.join(F.broadcast(drawn), F.col("id") == F.col("key")).select("key", "y", F.xxhash64(F.lit(6), "key", "text").alias("order"), instances("text").alias("x"))
+    rows = rows.select("key", "y", "order", "x.*", (F.octet_length("x.words") + F.octet_length("x.sentence")).cast("long").alias("bytes"))
+    rows = stash(rows.where(F.col("bytes") <= most_bytes // 8), "instances")
+    total = rows.agg(F.sum("bytes")).first()[0] or 0
+    rows = rows.where(F.pmod("order", F.lit(1_000_003)) < min(1.0, most_bytes / max(total, 1)) * 1_000_003)
+    got = rows.select("key", "order", "y", "words", "sentence", "sentences").toArrow().sort_by([("key", "ascending"), ("order", "ascending")])
     if not got.num_rows:
-        return ToxicityModel(np.zeros(0, np.uint64), np.zeros(0), -5.0)
+        return nothing
     many = got["sentences"].to_numpy()
     base = np.cumsum(many) - many
     words = np.frombuffer(b"".join(got["words"].to_pylist()), dtype=np.uint64)
     sentence = np.concatenate([np.frombuffer(s, dtype=np.int32) + np.int32(at) for s, at in zip(got["sentence"].to_pylist(), base, strict=True)])
-    labelled = got["_y"].to_numpy().astype(float)
+    labelled = got["y"].to_numpy().astype(float)
     del got, rows
     return fit(words, sentence, np.repeat(np.arange(len(many)), many), labelled)
 
