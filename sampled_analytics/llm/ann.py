@@ -12,7 +12,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .shared import spread, stash
@@ -24,7 +24,7 @@ BLOCK, QUERY_BLOCK = 8192, 2048
 
 
 def neighbour_graph(x: np.ndarray, k: int) -> np.ndarray:
-    """Indices of the k nearest other rows of each row, exactly, in blocks."""
+    """Indices of the k nearest other rows of each row, in blocks."""
     k = min(k, len(x) - 1)
     norms, out = (x * x).sum(axis=1), np.empty((len(x), k), dtype=np.int64)
     for a in range(0, len(x), 1024):
@@ -87,7 +87,7 @@ class Router:
     bias: np.ndarray
 
     def inputs(self, x: np.ndarray) -> np.ndarray:
-        z = (x - self.mean) / self.scale
+        z = np.clip((x - self.mean) / self.scale, -1e15, 1e15)  # beyond that only the direction could matter
         return np.hstack([z, np.tanh(z @ self.hidden)]).astype(np.float32)
 
     def scores(self, x: np.ndarray) -> np.ndarray:
@@ -131,43 +131,54 @@ def usable(vector: Column) -> Column:
     return F.coalesce((F.size(vector) > 0) & F.forall(vector, finite) & F.exists(vector, lambda v: v != 0), F.lit(False))
 
 
-def _matrix(column: pa.Array) -> np.ndarray:
-    flat = column.flatten().to_numpy(zero_copy_only=False)
-    return flat.reshape(len(column), -1)
+def _matrix(column: pa.Array, width: int | None = None) -> np.ndarray:
+    """Vectors as rows; with a width, shorter ones are filled up with zeros and longer ones end there, which only routes look at."""
+    flat, sizes = column.flatten().to_numpy(zero_copy_only=False), column.value_lengths().to_numpy()
+    if len(sizes) and (sizes == (width or sizes[0])).all():
+        return flat.reshape(len(column), -1)
+    out, at = np.zeros((len(sizes), width or 0), dtype=flat.dtype), np.cumsum(sizes) - sizes
+    for i, (a, n) in enumerate(zip(at.tolist(), np.minimum(sizes, out.shape[1]).tolist(), strict=True)):
+        out[i, :n] = flat[a : a + n]
+    return out
 
 
 def probes_for(router: Router, x: np.ndarray, recall: float, neighbours: int = 10) -> int:
-    """Fewest parts to probe so that rows not used in the fit find the wanted share of their nearest neighbours among themselves."""
+    """Fewest parts to probe so that the wanted share of the rows' nearest neighbours among themselves is found."""
+    if len(x) < 2:
+        return 1
     cell = router.likeliest(x, 1)[:, 0]
-    ranks = np.argsort(router.likeliest(x, router.scores(x[:1]).shape[1]), axis=1)  # place of each part in each row's order
+    ranks = np.argsort(router.likeliest(x, len(router.bias)), axis=1)  # place of each part in each row's order
     near = neighbour_graph(x, neighbours)
     needed = np.take_along_axis(ranks, cell[near], axis=1).reshape(-1) + 1
     return int(np.quantile(needed, recall, method="higher"))
 
 
-def fit(vectors: DataFrame, vector_col: str, id_col: str, count: int, recall: float, parts: int | None = None, neighbours: int = 12) -> tuple[Router | None, int]:
-    """Router for a table of ``count`` usable vectors, and how many parts a query has to probe.
+def fit(vectors: DataFrame, width: int, count: int, recall: float, parts: int | None = None, neighbours: int = 12) -> tuple[Router, int]:
+    """Router for ``count`` vectors, and how many parts a query has to probe.
 
-    About ``SAMPLE`` vectors are drawn by a hash of the id; a fifth of them only measures recall against brute force.
+    About ``SAMPLE`` different vectors are drawn by a hash of what they hold; a fifth of them only measures recall against brute force.  Without a number
+    of parts it grows with the root of the count, up to an eighth of the sample.
     """
-    parts = parts or int(np.clip(np.sqrt(count) / 6, 1, 1024))
-    drawn = vectors.where(F.pmod(F.xxhash64(F.lit(8), F.col(id_col)), F.lit(1_000_003)) < min(1.0, max(SAMPLE, 8 * parts) / max(count, 1)) * 1_000_003)
-    got = drawn.select(F.col(id_col), F.col(vector_col).cast("array<float>").alias("x")).toArrow().sort_by(id_col)
-    if got.num_rows < max(8 * parts, 100) or parts < 2:
-        return None, 1
-    x = _matrix(got["x"].combine_chunks())
+    share = min(1.0, SAMPLE / max(count, 1))
+    drawn = vectors.where(F.pmod(F.xxhash64(F.lit(8), "v"), F.lit(1_000_003)) < share * 1_000_003)
+    got = drawn.select(F.col("v").cast("array<float>").alias("x")).distinct().select("x", F.xxhash64("x").alias("order")).toArrow().sort_by("order")
+    x = _matrix(got["x"].combine_chunks(), width).astype(np.float64) if got.num_rows else np.zeros((1, width))
+    x = np.clip(np.nan_to_num(x), -1e30, 1e30)
     apart = np.arange(len(x)) % 5 == 4
-    own = x[~apart]
-    router = train_router(own, balanced_partition(own, neighbour_graph(own, neighbours), parts), parts)
-    return router, probes_for(router, x[apart], recall)
+    own, held = (x[~apart], x[apart]) if apart.sum() > 1 else (x, x)
+    parts = max(1, min(parts or int(np.sqrt(count) / 6) + 1, SAMPLE // 8, len(own)))
+    graph = neighbour_graph(own, neighbours) if len(own) > 1 else np.zeros((1, 1), np.int64)
+    router = train_router(own, balanced_partition(own, graph, parts), parts)
+    return router, probes_for(router, held, recall)
 
 
 def nearest(embeddings: DataFrame, queries: Column, k: int = 10, recall: float = 0.95, parts: int | None = None, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """The k nearest of each query row found: query_id, rank, vec_id, score (Euclidean distance in double precision).
 
     ``queries`` selects the query rows; every other usable row is a candidate of each.  A query looks into as many parts as reach ``recall`` on vectors
-    held out of the fit, and into further ones, likeliest first, until they hold k candidates.  Nearest first, ties to the smaller id.  Vectors that are null, empty, zero or hold null or non-finite components take no part, nor do vectors of
-    another length than most, nor null ids; a row that repeats an id is a candidate of its own, but no row is a candidate of a query with its
+    held out of the fit, and into further ones, likeliest first, until they hold k candidates.  Inside a part nothing is left out.  Nearest first, ties to the smaller
+    id.  Vectors that are null, empty, zero or hold null or non-finite components take no part, nor do null ids; vectors of different lengths have no distance, so
+    each length is searched by itself.  A row that repeats an id is a candidate of its own, but no row is a candidate of a query with its
     own id.  With fewer candidates than k in the whole table all of them are returned.
 
     A part of any size is dealt out in blocks of bounded size, each with every query that probes it; each block returns its k
@@ -175,42 +186,43 @@ def nearest(embeddings: DataFrame, queries: Column, k: int = 10, recall: float =
     """
     spark = embeddings.sparkSession
     rows = embeddings.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v"), F.coalesce(queries, F.lit(False)).alias("q")).where(usable(F.col("v")) & F.col("id").isNotNull())
-    sizes = rows.groupBy(F.size("v").alias("width")).count().orderBy(F.desc("count"), "width").first()
-    if sizes is None:
+    rows = rows.withColumn("width", F.size("v"))
+    common = rows.groupBy("width").count().orderBy(F.desc("count"), "width").first()
+    if common is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    rows = rows.where(F.size("v") == sizes["width"])
-    router, probed = fit(rows, "v", "id", sizes["count"], recall, parts)
+    width = common["width"]
+    router, probed = fit(rows, width, common["count"], recall, parts)
 
     @F.arrow_udf("int")
     def part_of(column: pa.Array) -> pa.Array:
-        x = _matrix(column)
-        return pa.array(router.likeliest(x, 1)[:, 0] if router else np.zeros(len(x)), pa.int32())
+        return pa.array(router.likeliest(_matrix(column, width), 1)[:, 0], pa.int32())
 
     routed = stash(rows.withColumn("part", part_of("v")), "routed")
-    counted = {r["part"]: r["count"] for r in routed.groupBy("part").count().collect()}
-    holds = np.zeros(len(router.bias) if router else 1, dtype=np.int64)
-    holds[list(counted)] = list(counted.values())
+    # One row per length and part: a table of lengths times at most an eighth of the sample.
+    sizes = routed.groupBy("width", "part").agg(F.count("*").alias("rows"))
+    counted = {(r["width"], r["part"]): r["rows"] for r in sizes.collect()}
+    holds: dict[int, np.ndarray] = {}
+    for (w, p), n in counted.items():
+        holds.setdefault(w, np.zeros(len(router.bias), dtype=np.int64))[p] = n
 
     @F.arrow_udf("array<int>")
     def routes(column: pa.Array, own: pa.Array) -> pa.Array:
-        x = _matrix(column)
-        order = router.likeliest(x, len(holds)) if router else np.zeros((len(x), 1), dtype=np.int64)
-        short = np.cumsum(holds[order], axis=1) < k + own.to_numpy(zero_copy_only=False)[:, None]
-        many = np.minimum(np.maximum(probed, short.sum(axis=1) + 1), len(holds))
-        taken = order[np.arange(len(holds)) < many[:, None]]
+        order = router.likeliest(_matrix(column, width), len(router.bias))
+        there = np.stack([holds[w] for w in column.value_lengths().to_pylist()]) if len(column) else np.zeros((0, len(router.bias)), np.int64)
+        short = np.cumsum(np.take_along_axis(there, order, axis=1), axis=1) < k + own.to_numpy(zero_copy_only=False)[:, None]
+        many = np.minimum(np.maximum(probed, short.sum(axis=1) + 1), len(router.bias))
+        taken = order[np.arange(len(router.bias)) < many[:, None]]
         return pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(many)), pa.int32()), pa.array(taken, pa.int32()))
 
-    base = routed.select("id", "v", "part")
-    by_part = spark.createDataFrame([(p, -(-n // BLOCK)) for p, n in counted.items()], "part int, blocks int")
-    # One row per part, of which there are at most 1024.
-    of_part = F.broadcast(by_part)
-    held = base.join(of_part, "part").select("part", F.pmod(F.xxhash64("id", "v"), F.col("blocks")).cast("int").alias("block"), F.lit(0).alias("side"), "id", "v")
+    base = routed.select("id", "v", "width", "part")
+    of_part = F.broadcast(spark.createDataFrame([(w, p, -(-n // BLOCK)) for (w, p), n in counted.items()], "width int, part int, blocks int"))
+    held = base.join(of_part, ["width", "part"]).select("width", "part", F.pmod(F.xxhash64("id", "v"), F.col("blocks")).cast("int").alias("block"), F.lit(0).alias("side"), "id", "v")
     # Rows of a query's own id are no candidates; ids that repeat are few.
     again = routed.groupBy("id").agg(F.count("*").alias("own"), F.max("q").alias("asks")).where("asks and own > 1").select("id", "own")
-    asked = routed.where("q").select("id", "v").join(again, "id", "left")
-    asked = asked.select("id", "v", F.explode(routes("v", F.coalesce("own", F.lit(1)))).alias("part")).join(of_part, "part")
-    asked = asked.select("part", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.lit(1).alias("side"), "id", "v")
-    work = spread(held.unionByName(asked), "part", "block").sortWithinPartitions("part", "block", "side")
+    asked = routed.where("q").select("id", "v", "width").join(again, "id", "left")
+    asked = asked.select("id", "v", "width", F.explode(routes("v", F.coalesce("own", F.lit(1)))).alias("part")).join(of_part, ["width", "part"])
+    asked = asked.select("width", "part", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.lit(1).alias("side"), "id", "v")
+    work = spread(held.unionByName(asked), "width", "part", "block").sortWithinPartitions("width", "part", "block", "side")
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, ids, found, ask_ids, ask = None, [], [], [], []
@@ -219,46 +231,54 @@ def nearest(embeddings: DataFrame, queries: Column, k: int = 10, recall: float =
             if not (ids and ask):
                 return
             base_id, x, q_id, q = np.concatenate(ids), np.concatenate(found), np.concatenate(ask_ids), np.concatenate(ask)
-            norms = (x * x).sum(axis=1)
-            for a in range(0, len(q), 256):
-                some, own = q[a : a + 256], q_id[a : a + 256]
-                rough = norms[None, :] - 2 * (some @ x.T) + (some * some).sum(axis=1)[:, None]
-                rough[own[:, None] == base_id[None, :]] = np.inf
-                many = min(k, len(x))
-                edge = np.partition(rough, many - 1, axis=1)[:, many - 1] if many else np.zeros(len(some))
-                out = ([], [], [])
-                for i in range(len(some)):
-                    limit = edge[i] + 1e-6 * (1 + abs(edge[i])) if np.isfinite(edge[i]) else np.finfo(float).max
-                    near = np.flatnonzero(rough[i] <= limit)
-                    d = np.sqrt(((x[near] - some[i]) ** 2).sum(axis=1))
-                    best = np.lexsort((base_id[near], d))[:k]
-                    out[0].append(np.full(len(best), own[i]))
-                    out[1].append(base_id[near][best])
-                    out[2].append(d[best])
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=["query_id", "vec_id", "score"])
+            # Seen from the block's middle numbers are small, so that products lose little; how little is bounded, and what the bound cannot tell apart is
+            # measured directly.
+            with np.errstate(all="ignore"):
+                middle = np.nan_to_num(x.mean(axis=0))
+                near_x, norms = x - middle, ((x - middle) ** 2).sum(axis=1)
+                for a in range(0, len(q), 256):
+                    some, own = q[a : a + 256], q_id[a : a + 256]
+                    length = ((some - middle) ** 2).sum(axis=1)
+                    rough = norms[None, :] - 2 * ((some - middle) @ near_x.T) + length[:, None]
+                    unsure = 8 * (x.shape[1] + 8) * np.finfo(float).eps * (norms[None, :] + length[:, None]) + 1e-290
+                    low, high = np.where(np.isfinite(rough), rough - unsure, -np.inf), np.where(np.isfinite(rough), rough + unsure, np.inf)
+                    itself = own[:, None] == base_id[None, :]
+                    high[itself] = np.inf
+                    many = min(k, len(x))
+                    edge = np.partition(high, many - 1, axis=1)[:, many - 1]
+                    out = ([], [], [])
+                    for i in range(len(some)):
+                        near = np.flatnonzero((low[i] <= edge[i]) & ~itself[i])
+                        d = np.sqrt(((x[near] - some[i]) ** 2).sum(axis=1))
+                        best = np.lexsort((base_id[near], d))[:k]
+                        out[0].append(np.full(len(best), own[i]))
+                        out[1].append(base_id[near][best])
+                        out[2].append(d[best])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=["query_id", "vec_id", "score"])
 
         for batch in batches:
             if not batch.num_rows:
                 continue
-            part, block = batch.column("part").to_numpy(), batch.column("block").to_numpy()
-            side, who, x = batch.column("side").to_numpy(), batch.column("id").to_numpy(), _matrix(batch.column("v"))
-            edges = np.concatenate([[0], np.flatnonzero((np.diff(part) != 0) | (np.diff(block) != 0)) + 1, [len(part)]])
-            for a, b in zip(edges[:-1], edges[1:], strict=True):
-                if (part[a], block[a]) != key:
+            unit = np.stack([batch.column(c).to_numpy() for c in ("width", "part", "block")])
+            side, who = batch.column("side").to_numpy(), batch.column("id").to_numpy()
+            edges = np.concatenate([[0], np.flatnonzero((np.diff(unit, axis=1) != 0).any(axis=0)) + 1, [batch.num_rows]])
+            for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
+                if (now := tuple(unit[:, a])) != key:
                     yield from answers()
-                    key, ids, found, ask_ids, ask = (part[a], block[a]), [], [], [], []
-                is_query = side[a:b] == 1
+                    key, ids, found, ask_ids, ask = now, [], [], [], []
+                is_query, x = side[a:b] == 1, _matrix(batch.column("v").slice(a, b - a))
                 if (~is_query).any():
                     ids.append(who[a:b][~is_query])
-                    found.append(x[a:b][~is_query])
+                    found.append(x[~is_query])
                 if is_query.any():
                     ask_ids.append(who[a:b][is_query])
-                    ask.append(x[a:b][is_query])
+                    ask.append(x[is_query])
                 if sum(map(len, ask_ids)) >= QUERY_BLOCK:  # queries come after all of the block's vectors
                     yield from answers()
                     ask_ids, ask = [], []
         yield from answers()
 
     hits = work.mapInArrow(search, "query_id long, vec_id long, score double")
-    best = hits.groupBy("query_id").agg(F.slice(F.sort_array(F.collect_list(F.struct("score", "vec_id"))), 1, k).alias("best"))
-    return best.select("query_id", F.posexplode("best").alias("at", "b")).select("query_id", (F.col("at") + 1).cast("int").alias("rank"), "b.vec_id", "b.score")
+    # Each task keeps its own k best of a query before the shuffle.
+    place = F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))
+    return hits.withColumn("rank", place).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
