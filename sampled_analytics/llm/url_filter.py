@@ -33,26 +33,59 @@ def split_rule(rule: str) -> tuple[str, str]:
     return host, slash + path
 
 
+_RULES = "array<struct<start:string,rule:string,verdict:string>>"
+
+
+def _suffixes(host: Column) -> Column:
+    """The host and every domain above it."""
+    labels = F.split(host, r"\.")
+    return F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
+
+
+def _longest(found: Column, path: Column) -> Column:
+    """Struct (rule, verdict) of the longest of an array of rules whose path the url's starts with, or null; of equal rules the first by verdict."""
+    none = F.lit(None).cast("struct<rule:string,verdict:string>")
+    longer = lambda a, r: a.isNull() | (F.length(r["rule"]) > F.length(a["rule"])) | ((r["rule"] == a["rule"]) & (r["verdict"] < a["verdict"]))
+    fits = F.filter(found, lambda r: F.startswith(path, r["start"]))
+    return F.reduce(fits, none, lambda a, r: F.when(longer(a, r), F.struct(r["rule"].alias("rule"), r["verdict"].alias("verdict"))).otherwise(a))
+
+
 def matching_rule(host: Column, path: Column, rules: Sequence[Rule]) -> Column:
-    """Struct (rule, verdict) of the longest rule that fits, or null.
+    """Struct (rule, verdict) of the longest rule that fits, or null; for lists short enough to be written in code.
 
     Rules are grouped by their host, and a url looks up each of its host's suffixes in one constant map, so the cost follows the number of
     labels in a host, not the number of rules.
     """
     by_host: dict[str, list[tuple[str, str, str]]] = {}
-    for verdict, rule in sorted(rules, key=lambda r: (-len(r[1]), r[1])):
+    for verdict, rule in rules:
         own, start = split_rule(rule)
         by_host.setdefault(own, []).append((start, rule, verdict))
-    kind = "array<struct<start:string,rule:string,verdict:string>>"
-    made = [x for own, found in by_host.items() for x in (F.lit(own), F.array(*(F.struct(F.lit(a).alias("start"), F.lit(b).alias("rule"), F.lit(c).alias("verdict")) for a, b, c in found)).cast(kind))]
+    made = [x for own, found in by_host.items() for x in (F.lit(own), F.array(*(F.struct(F.lit(a).alias("start"), F.lit(b).alias("rule"), F.lit(c).alias("verdict")) for a, b, c in found)).cast(_RULES))]
     if not made:
         return F.lit(None).cast("struct<rule:string,verdict:string>")
-    table, labels = F.create_map(*made), F.split(host, r"\.")
-    suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
-    found = F.flatten(F.transform(suffixes, lambda s: F.coalesce(F.try_element_at(table, s), F.array().cast(kind))))
-    found = F.filter(found, lambda r: F.startswith(path, r["start"]))
-    best = F.reduce(found, F.lit(None).cast("struct<rule:string,verdict:string>"), lambda a, r: F.when(a.isNull() | (F.length(r["rule"]) > F.length(a["rule"])), F.struct(r["rule"].alias("rule"), r["verdict"].alias("verdict"))).otherwise(a))
-    return best
+    table = F.create_map(*made)
+    return _longest(F.flatten(F.transform(_suffixes(host), lambda s: F.coalesce(F.try_element_at(table, s), F.array().cast(_RULES)))), path)
+
+
+def _by_host(pages: DataFrame, hosts: DataFrame) -> DataFrame:
+    """Left join of pages (host) with a table of one row per host (at).
+
+    The key on the right is an expression that the optimizer does not know to be that table's own, so both sides are shuffled for the join and the
+    adaptive skew join may split the pages of a host that has most of them.  Pages without a host join nothing.
+    """
+    turned = hosts.withColumn("at", F.reverse("at"))
+    return pages.join(turned, F.when(F.col("host") != "", F.col("host")) == F.reverse("at"), "left").drop("at")
+
+
+def _ruled(parsed: DataFrame, rules: Sequence[Rule] | DataFrame) -> DataFrame:
+    """``parsed`` (host, path, ...) with rule and ruled, the verdict of the longest rule."""
+    if not isinstance(rules, DataFrame):
+        return parsed.withColumn("m", matching_rule(F.col("host"), F.col("path"), rules)).withColumns({"rule": F.col("m.rule"), "ruled": F.col("m.verdict")}).drop("m")
+    own = F.regexp_extract("rule", r"(?s)^[^/]*", 0)
+    listed = rules.where("rule is not null").select(own.alias("suffix"), F.struct(F.expr("substring(rule, length(regexp_extract(rule, '(?s)^[^/]*', 0)) + 1)").alias("start"), "rule", "verdict").alias("r")).distinct()
+    above = parsed.select("host").where("host <> ''").distinct().select("host", F.explode(_suffixes(F.col("host"))).alias("suffix"))
+    found = above.join(listed, "suffix").groupBy(F.col("host").alias("at")).agg(F.collect_list("r").cast(_RULES).alias("rules"))
+    return _by_host(parsed, found).withColumn("m", _longest(F.col("rules"), F.col("path"))).withColumns({"rule": F.col("m.rule"), "ruled": F.col("m.verdict")}).drop("m", "rules")
 
 
 def host_edges(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> DataFrame:
@@ -93,23 +126,24 @@ def spread_rank(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, round
     return now
 
 
-def judge_urls(pages: DataFrame, rules: Sequence[Rule], factor: float = 1.0, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
+def judge_urls(pages: DataFrame, rules: Sequence[Rule] | DataFrame, factor: float = 1.0, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """Verdict on every url: ``id_col``, host, path, rule, verdict, trust, distrust.
 
     A rule's verdict holds where one fits, the longest winning.  Elsewhere a host is blocked when its distrust exceeds ``factor`` times its
     trust; hosts that neither reaches, and urls without a host, are allowed.  Null urls and urls without ``://`` have an empty host
-    and path.  Repeated rows each get their row; null html has no links; an empty table gives an empty result.
+    and path.  Repeated rows each get their row; null html has no links; an empty table gives an empty result.  ``rules`` is a short list or, for blocklists of any
+    length, a table (verdict, rule) that is joined by host; among equal rules with both verdicts ``allow`` holds.
     """
     url = F.col(url_col)
-    parsed = pages.select(F.col(id_col), host_of(url).alias("host"), path_of(url).alias("path"))
-    ruled = parsed.withColumn("m", matching_rule(F.col("host"), F.col("path"), rules)).select(id_col, "host", "path", "m.rule", F.col("m.verdict").alias("ruled"))
+    parsed = pages.select(F.col(id_col).alias("page"), host_of(url).alias("host"), path_of(url).alias("path"))
+    ruled = _ruled(parsed, rules)
     kinds = F.when(F.col("ruled") == "allow", "trust").otherwise("distrust")
     seeds = ruled.where("ruled is not null and host <> ''").groupBy(kinds.alias("kind"), "host").agg(F.count("*").cast("double").alias("weight"))
     links = stash(host_edges(pages, url_col, html_col), "links")
     both = links.select(F.lit("trust").alias("kind"), "src", "dst", "weight").unionByName(links.select(F.lit("distrust").alias("kind"), F.col("dst").alias("src"), F.col("src").alias("dst"), "weight"))
     ranks = spread_rank(both, seeds)
     score = lambda kind: F.sum(F.when(F.col("kind") == kind, F.col("score")).otherwise(0.0))
-    hosts = ranks.groupBy("host").agg(score("trust").alias("trust"), score("distrust").alias("distrust")).withColumnRenamed("host", "_host")
+    hosts = ranks.groupBy("host").agg(score("trust").alias("trust"), score("distrust").alias("distrust")).withColumnRenamed("host", "at")
     judged = F.when(F.col("distrust") > F.col("trust") * factor, "block").otherwise("allow")
     zero = lambda c: F.coalesce(c, F.lit(0.0)).alias(c)
-    return ruled.join(hosts, F.col("host") == F.col("_host"), "left").select(id_col, "host", "path", "rule", F.coalesce("ruled", judged).alias("verdict"), zero("trust"), zero("distrust"))
+    return _by_host(ruled, hosts).select(F.col("page").alias(id_col), "host", "path", "rule", F.coalesce("ruled", judged).alias("verdict"), zero("trust"), zero("distrust"))
