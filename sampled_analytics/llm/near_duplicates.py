@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .shared import spread, stash
+from .shared import free_name, spread, stash
 from .textkit import U64, Texts, blocks, mix, seeds, shingles_of, texts_of, words_of
 
 #: Documents, and shingles, in one block of a bucket.
@@ -63,9 +63,14 @@ def sketch(elements: np.ndarray, edges: np.ndarray, bins: int) -> np.ndarray:
     return out.reshape(docs, bins)
 
 
-def bands_for(threshold: float, rows: int = 4, miss: float = 1e-7) -> tuple[int, int]:
-    """Bands and rows so that a pair at the threshold shares no band with at most the given chance."""
-    return int(np.ceil(np.log(miss) / np.log1p(-(threshold**rows)))), rows
+def bands_for(threshold: float, miss: float = 1e-7) -> tuple[int, int]:
+    """Bands and rows of a band.
+
+    A pair at the threshold agrees in a whole band with a chance near 0.42, so rows grow with the threshold and unlike texts rarely meet; there are as many bands as
+    let such a pair share none with at most the given chance.
+    """
+    rows = min(16, max(1, round(np.log(0.42) / np.log(min(threshold, 0.99)))))
+    return int(np.ceil(np.log(miss) / np.log1p(-(min(threshold, 0.99) ** rows)))), rows
 
 
 def _sketches(docs: DataFrame, id_col: str, text_col: str, k: int, bands: int, rows: int) -> DataFrame:
@@ -206,9 +211,10 @@ def keep_one(docs: DataFrame, k: int = 5, percent: int = 80, id_col: str = "doc_
     Of rows that repeat an id one stays; rows with a null id all stay.
     """
     classes = near_duplicates(docs, k, percent, id_col, text_col)
-    kept = classes.where(f"kept and `{id_col}` is not null").groupBy(F.col(id_col).alias("_kept")).count()
+    key = free_name("kept_id", docs)
+    kept = classes.where(f"kept and `{id_col}` is not null").groupBy(F.col(id_col).alias(key)).agg(F.count("*").alias("n"))
     kept = stash(kept, "kept")
-    out = docs.join(kept.select("_kept").hint("merge"), F.col(id_col) == F.col("_kept"), "left_semi")
-    if not kept.where("count > 1").isEmpty():
+    out = docs.join(kept.select(key).hint("merge"), F.col(id_col) == F.col(key), "left_semi")
+    if not kept.where("n > 1").isEmpty():
         out = out.dropDuplicates([id_col])
     return out.unionByName(docs.where(F.col(id_col).isNull()))
