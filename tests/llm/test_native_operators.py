@@ -179,3 +179,27 @@ def test_rare_names_have_narrow_cells(spark):
         assert sum(counts[n] for n in names[:-1]) <= sum(counts.values()) / 63 + 1
     few = spark.createDataFrame([("b",), ("a",), ("a",), (None,)], "source string")
     assert {r.source: r.cell for r in few.select("source", sharding._name_cells(few, "source", 6).alias("cell")).collect()} == {None: 0, "a": 1, "b": 2}
+
+
+def test_rules_from_a_table_are_those_of_a_list(spark):
+    rng = random.Random(3)
+    rules = [(rng.choice(["allow", "block"]), f"{rng.choice(['net', 'a.net', 'b.a.net', 'org', 'x.org', 'com'])}/{rng.choice(['', 'p', 'p/q/', 'z'])}") for _ in range(30)] + [("block", "org/p"), ("allow", "org/p")]
+    urls = [f"http://{rng.choice(['', 'www.', 'b.'])}{rng.choice(['a.net', 'net', 'x.org', 'org', 'com', 'other'])}/{rng.choice(['', 'p', 'p/q/r', 'zz', 'q'])}" for _ in range(400)] + [None, "", "http:///p", "http://a.net/p"] * 2
+    pages = spark.createDataFrame([(i % 300, u, None, "mine", 1) for i, u in enumerate(urls)], "page_id long, url string, html string, rule string, at int").repartition(3)
+    table = spark.createDataFrame([*rules, ("block", None)], "verdict string, rule string")
+    keys = ("page_id", "host", "path", "rule", "verdict", "trust", "distrust")
+    one, other = (sorted((tuple(r[k] for k in keys) for r in url_filter.judge_urls(pages, given).collect()), key=str) for given in (rules, table))
+    assert one == other and len(one) == len(urls)
+    found = url_filter.judge_urls(pages, table).where("path = '/p' and host = 'org'").select("rule", "verdict").distinct().collect()
+    assert [tuple(r) for r in found] == [("org/p", "allow")]
+    assert url_filter.judge_urls(pages.limit(0), table).count() == 0 and url_filter.judge_urls(pages, table.limit(0)).count() == len(urls)
+
+
+def test_equal_trust_and_distrust_is_no_reason_to_block(spark):
+    # allowed pages link to m, and m links to blocked pages: both reach it alike
+    pages = [(1, "http://good.org/", '<a href="http://m.com/">'), (2, "http://m.com/", '<a href="http://bad.net/">'), (2, "http://m.com/", '<a href="http://bad.net/">'), (3, "http://bad.net/", "x" * 400000)]
+    got = {r.page_id: r for r in url_filter.judge_urls(spark.createDataFrame(pages, "page_id long, url string, html string"), [("allow", "org/"), ("block", "net/")]).collect()}
+    assert abs(got[2].trust - got[2].distrust) < 1e-6 and got[2].trust > 0
+    assert url_filter.judge_urls(spark.createDataFrame(pages, "page_id long, url string, html string"), [("allow", "org/"), ("block", "net/")]).count() == 4
+    assert (got[1].verdict, got[3].verdict) == ("allow", "block")
+    assert got[2].verdict == ("block" if got[2].distrust > got[2].trust else "allow")

@@ -51,8 +51,9 @@ def test_passages_are_cut_and_the_rest_stays(spark):
             caught += bool(out[i].removed)
             rest = out[i].text.split()
             assert rest[:70] == text.split()[:70] and rest[-60:] == text.split()[-60:]
-            assert all(r.first_id == i % 40 and r.passage.split() == [w for w in r.passage.split() if w in shared[i % 40]] for r in out[i].removed)
-    assert caught >= 78
+            # the passage is whole, and longer only where the words next to it agree by chance
+            assert all(r.first_id == i % 40 and shared[i % 40] in r.passage and r.passage.strip() in rows[i % 40][1] for r in out[i].removed)
+    assert caught == 80
     found = substrings.repeated_passages(df).collect()
     assert {r.doc_id for r in found} == {i for i in out if out[i].removed}
 
@@ -81,7 +82,38 @@ def test_passages_of_fifty_words_in_the_table(spark):
             for k in range(len(w) - n + 1):
                 if first.setdefault(tuple(w[k : k + n]), i) != i:
                     out.add(i)
-    assert len(need - flagged) <= 0.02 * len(need) and flagged <= some
+    assert len(need - flagged) <= 0.002 * len(need) and flagged <= some
+
+
+def test_passages_of_few_words_more_than_fifty_are_found_whole(spark):
+    rng = np.random.default_rng(12)
+    shared = [prose(rng, 51) for _ in range(300)]
+    rows = [(i, f"{prose(rng, 40)} {shared[i % 300]} {prose(rng, 40)}") for i in range(600)]
+    found = {r.doc_id: r for r in substrings.repeated_passages(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert set(found) <= set(range(300, 600)) and len(found) >= 299
+    assert all(shared[i % 300] in r.passage and 51 <= r.words <= 54 for i, r in found.items())
+
+
+def test_runs_of_one_word_and_of_equal_ids(spark):
+    rng = np.random.default_rng(13)
+    a, b, p = prose(rng, 50), prose(rng, 50), prose(rng, 60)
+    rows = [(1, f"{a} {'the ' * 90}{b}"), (2, f"{prose(rng, 33)} {'the ' * 70}{prose(rng, 20)}"), (3, p), (4, f"{a[:99]} other {p}"), (4, p), (4, p)]
+    got = substrings.cut_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    cut = {}
+    for r in got:
+        cut.setdefault(r.doc_id, []).append(r.text)
+    assert cut[1] == [rows[0][1]] and cut[3] == [p] and "the the" not in cut[2][0]
+    assert sorted(cut[4]) == ["", "", f"{a[:99]} other "]
+
+
+def test_equal_runs_are_whole_words():
+    for own, other, head, tail, want in [("a b c", "a b c", True, True, [(0, 5, 3)]), ("a b c", "a b c", False, False, [(2, 4, 1)]), ("a b xc d e", "a b yc d e", True, True, [(0, 4, 2), (7, 10, 2)]), ("xa b c", "ya b c", True, True, [(3, 6, 2)]), ("", "", True, True, [])]:
+        least, substrings.LEAST_WORDS = substrings.LEAST_WORDS, 1
+        try:
+            got = substrings.equal_runs(*(np.frombuffer(t.encode(), np.uint8) for t in (own, other)), head, tail)
+        finally:
+            substrings.LEAST_WORDS = least
+        assert got == want
 
 
 # --- benchmark leaks -----------------------------------------------------------------------------------------------
@@ -213,6 +245,38 @@ def test_exact_with_one_part_and_many_blocks(spark, monkeypatch):
     assert ann.nearest(df.limit(0), F.col("vec_id") == 0).count() == ann.nearest(df.where("vec_id >= 900"), F.lit(True)).where("score is null").count() == 0
 
 
+def found_by(df, queries, **options):
+    got = {}
+    for r in ann.nearest(df, queries, 10, **options).collect():
+        got.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
+    return {q: [(v, s) for _, v, s in sorted(found)] for q, found in got.items()}
+
+
+def test_exact_far_from_the_origin_and_with_huge_numbers(spark):
+    rng = np.random.default_rng(15)
+    for offset, spread in ((1e8, 1.0), (0.0, 1e-160), (1e150, 1e149), (-1e12, 1e-3)):
+        rows = [(i, [offset + float(v) * spread for v in rng.normal(size=6)]) for i in range(300)]
+        want = brute(rows, range(0, 300, 50), 10)
+        got = found_by(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id") % 50 == 0, parts=1)
+        assert got.keys() == want.keys()
+        for q, found in got.items():
+            assert [v for v, _ in found] == [v for v, _ in want[q]]
+            assert [s for _, s in found] == [s for _, s in want[q]] or np.allclose([s for _, s in found], [s for _, s in want[q]], rtol=1e-12)
+
+
+def test_every_length_is_searched_by_itself_and_repeated_rows_count(spark):
+    rng = np.random.default_rng(16)
+    rows = [(i, [float(v) for v in rng.normal(size=3 + i % 2)]) for i in range(120)] + [(500, [9.0])] + [(600, [1.0, 1.0, 1.0])] * 15
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3)
+    got = found_by(df, F.col("vec_id").isin(0, 1, 500, 600), recall=1.0, parts=1)
+    assert got.keys() == {0, 1, 600}
+    for q in (0, 1):
+        assert got[q] == [(v, s) for v, s in brute([r for r in rows if len(r[1]) == 3 + q], [q], 10)[q]]
+    one = df.where("vec_id = 600").limit(2).union(df.where("vec_id in (0, 2)"))
+    assert {v for v, _ in found_by(one, F.col("vec_id") == 600)[600]} == {0, 2}
+    assert found_by(df.where("vec_id = 0"), F.lit(True)) == {}
+
+
 def test_partition_is_balanced():
     rng = np.random.default_rng(6)
     x = np.concatenate([rng.normal(size=(300, 8)) + c * 3 for c in range(4)]).astype(np.float32)

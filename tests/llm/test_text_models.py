@@ -1,3 +1,5 @@
+import re
+
 import numpy as np
 from pyspark.sql import functions as F
 
@@ -5,7 +7,7 @@ from sampled_analytics.llm import language, toxicity
 from sampled_analytics.llm.queries import op3_language, op5_toxicity
 from sampled_analytics.llm.textkit import texts_of
 
-MEDIUM = "/root/testdata/sf0.01"
+MEDIUM, SMALL = "/root/testdata/sf0.01", "/root/testdata/sf0.001"
 
 
 def test_codewords_are_apart():
@@ -36,6 +38,83 @@ def test_language_edges(spark):
     assert language.identify(train.where("doc_id = 0"), one).first().lang_pred == "en"
 
 
+def test_number_signs_are_no_letters(spark):
+    train = spark.createDataFrame([(1, "the cat and the dog", "en"), (2, "der hund und die katze", "de")], "doc_id long, text string, lang string")
+    model = language.train(train)
+    texts = ["\u00b2", "\u00bd \u2460", "\u2163 12", "_", "\u00aa", "\U00010400", None]
+    got = [r.p.lang_pred for r in spark.createDataFrame(list(enumerate(texts)), "i int, text string").orderBy("i").select(language.language_of(model, F.col("text")).alias("p")).collect()]
+    assert [g == "und" for g in got] == [True, True, True, True, False, False, True]
+
+
+def test_repeated_texts_count_once_and_ids_do_not_matter(spark):
+    rows = [(7, "the cat and the dog", "en")] * 3000 + [(None, "der hund und die katze", "de"), (7, "noch ein hund im haus", "de")]
+    model = language.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"), most_texts=10)
+    assert model.names == ["de", "en"]
+
+
+def slow_vector(text):
+    """Byte 1- to 4-grams counted one by one."""
+    salts = [int(s) & 0xFFFFFFFF | 1 for s in language.seeds(4, 9)]
+    data = [int(language._LETTERS[b]) for b in text.encode()]
+    out = np.zeros(language.FEATURES, np.float32)
+    for size in range(1, 5):
+        for i in range(len(data) - size + 1):
+            part = data[i : i + size]
+            if size == 1 and part == [32] or size > 1 and part[0] == part[-1] == 32:
+                continue
+            gram = int.from_bytes(bytes(part), "big")
+            spun = (gram ^ gram >> 15) * salts[size - 1] & 0xFFFFFFFF
+            out[((spun ^ spun >> 13) * 0x85EBCA6B & 0xFFFFFFFF) >> 20] += 1
+    out = np.sqrt(out)
+    return out / max(float(np.linalg.norm(out)), 1e-9)
+
+
+def test_language_query_against_decoding_one_by_one(spark, monkeypatch):
+    kept, train = [], language.train
+    monkeypatch.setattr(language, "train", lambda *a, **k: kept.append(train(*a, **k)) or kept[0])
+    got = {r.doc_id: r for r in op3_language(spark, SMALL).collect()}
+    model = kept[0]
+    for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect():
+        margin = slow_vector(r.text) @ model.weights + model.bias
+        loss = [sum(t * np.log1p(np.exp(-m * c)) for t, m, c in zip(model.trust, margin, word, strict=True)) for word in model.code]
+        like = np.exp(-np.array(loss))
+        share = like / like.sum()
+        assert abs(got[r.doc_id].score - share.max()) < 1e-3 and (got[r.doc_id].lang_pred == model.names[int(share.argmax())] or np.sort(share)[-1] - np.sort(share)[-2] < 1e-3)
+
+
+def test_toxicity_query_against_sentences_one_by_one(spark, monkeypatch):
+    kept, train = [], toxicity.train
+    monkeypatch.setattr(toxicity, "train", lambda *a, **k: kept.append(train(*a, **k)) or kept[0])
+    got = {r.doc_id: r for r in op5_toxicity(spark, SMALL).collect()}
+    model = kept[0]
+    weights = dict(zip(model.vocabulary.tolist(), model.weights.tolist(), strict=True))
+    one = lambda word, salt: int(toxicity.hash_runs(np.frombuffer(word, np.uint8), np.array([0]), np.array([len(word)]))[0]) ^ salt
+    salts = [int(s) for s in toxicity.seeds(len(toxicity.PREFIXES), 13)]
+    for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect():
+        none = 1.0
+        for sentence in re.split(rb"[.!?\n]", r.text.encode()):
+            words = re.findall(rb"[a-z0-9\x80-\xff]+", bytes(toxicity.lowered(np.frombuffer(sentence, np.uint8))))
+            if words:
+                marks = [one(w, 0) for w in words] + [one(w[:n], s) for w in words for n, s in zip(toxicity.PREFIXES, salts, strict=True) if len(w) > n]
+                none *= 1 - 1 / (1 + np.exp(-np.clip(model.bias + sum(weights.get(m, 0.0) for m in marks), -30, 30)))
+        assert abs(got[r.doc_id].score - (1 - none)) < 1e-6 and got[r.doc_id].predicted == int(got[r.doc_id].score >= 0.7)
+
+
+def test_a_score_at_the_threshold_is_toxic(spark):
+    model = toxicity.ToxicityModel(np.zeros(0, np.uint64), np.zeros(0), 0.0)  # every sentence has chance one half
+    got = toxicity.score_toxicity(spark.createDataFrame([(1, "one."), (2, "one. two.")], "doc_id long, text string"), model, threshold=0.5).orderBy("doc_id").collect()
+    assert [(r.score, r.predicted) for r in got] == [(0.5, 1), (0.75, 1)]
+
+
+def test_the_toxicity_sample_is_bounded(spark):
+    docs = spark.createDataFrame([(i % 400, f"plain words here. {'awful insult' if i % 2 else 'kind praise'} at the end of row {i}.") for i in range(2000)] + [(5000, "bad long text. " * 50000)], "doc_id long, text string")
+    labels = docs.select("doc_id", (F.col("doc_id") % 2).cast("int").alias("toxic")).distinct()
+    model = toxicity.train(docs, labels, most_bytes=100_000)
+    assert len(model.vocabulary)
+    got = toxicity.score_toxicity(spark.createDataFrame([(1, "awful insult at the end"), (2, "kind praise at the end")], "doc_id long, text string"), model).orderBy("doc_id").collect()
+    assert [r.predicted for r in got] == [1, 0]
+
+
 def test_noisy_or_and_fit():
     assert np.allclose(toxicity.noisy_or(np.array([0.5, 0.5, 0.2]), np.array([0, 0, 2]), 3), [0.75, 0, 0.2])
     rng = np.random.default_rng(0)
