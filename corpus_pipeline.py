@@ -11,7 +11,7 @@ from sampled_analytics.llm.decontamination import drop_leaks
 from sampled_analytics.llm.language import UNKNOWN, language_of, train
 from sampled_analytics.llm.near_duplicates import keep_one
 from sampled_analytics.llm.packing import pack
-from sampled_analytics.llm.shared import stash
+from sampled_analytics.llm.shared import free_name, stash
 from sampled_analytics.llm.substrings import cut_repeats
 
 
@@ -24,8 +24,9 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = train(docs)
     if model is None:
         return docs.where(F.col("text").rlike(r"\p{L}"))
-    found = docs.withColumn("_p", language_of(model, F.col("text")))
-    return found.where((F.col("_p.lang_pred") != UNKNOWN) & ~F.col("_p.ambiguous")).select(*docs.columns)
+    found = free_name("found", docs)
+    told = docs.withColumn(found, language_of(model, F.col("text")))
+    return told.where((F.col(f"{found}.lang_pred") != UNKNOWN) & ~F.col(f"{found}.ambiguous")).drop(found)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -37,8 +38,9 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without passages that an earlier document has; ``n_chars`` follows the text."""
     ship_package(spark)
-    cut = cut_repeats(docs)
-    chars = F.when(F.size("removed") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))
+    removed = free_name("removed", docs)
+    cut = cut_repeats(docs, removed_col=removed)
+    chars = F.when(F.size(removed) > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))
     return cut.select(*(chars.alias(c) if c == "n_chars" else F.col(c) for c in docs.columns))
 
 
