@@ -7,6 +7,7 @@ distinct samples are kept one by one, those of a universe sample in whole values
 from __future__ import annotations
 
 import dataclasses
+import re
 from collections.abc import Sequence
 from statistics import NormalDist
 
@@ -15,24 +16,93 @@ from pyspark.sql import functions as F
 
 from ..operators.ranks import running_sum
 from . import ir
+from .keys import covers, infer_keys
+
+
+def _drawn(rel: ir.Rel) -> list[list[ir.Sampler]]:
+    """Samplers whose weights reach the node, those that decide alike together.
+
+    Universe samplers with one seed on columns that joins make one keep the same values: a row passes all of them if it passes the one of the lowest rate.
+    """
+    equal, found = ir.EqualColumns(rel), {}
+    for i, s in enumerate(s for s in ir.samplers(rel) if s.weight and s.weight in rel.columns):
+        alike = (s.seed, s.family, tuple(equal.of(c) for c in s.on)) if s.kind == "universe" and s.seed is not None else (i,)
+        group = found.setdefault(alike, [])
+        if all(s.weight != o.weight for o in group):
+            group.append(s)
+    return list(found.values())
 
 
 def sample_weights(rel: ir.Rel) -> list[str]:
-    """Weight columns that reach the node; a pair of universe samplers has one."""
-    return [s.weight for s in ir.samplers(rel) if s.weight and s.weight in rel.columns]
-
-
-def weighted(rel: ir.Rel, weight: str = "weight") -> ir.Rel:
-    """Every aggregate over a sampled input estimates the whole: weights of independent samplers multiply."""
-    rel = rel.with_children([weighted(c, weight) for c in rel.children])
-    if isinstance(rel, ir.Aggregate) and not rel.weight and (found := sample_weights(rel.child)):
-        if len(found) == 1:
-            return dataclasses.replace(rel, weight=found[0])
-        product = " * ".join(f"`{w}`" for w in found)
-        return dataclasses.replace(rel, child=rel.child.extend(_weight=product), weight="_weight")
+    """SQL of the independent weights that reach the node."""
+    return [f"`{g[0].weight}`" if len(g) == 1 else f"greatest({', '.join(f'`{s.weight}`' for s in g)})" for g in _drawn(rel)]
+
+
+def _unit(rel: ir.Rel, columns: Sequence[str]) -> tuple[str, ...] | None:
+    """The columns of a universe sampler as they are called at the node."""
+    equal = ir.EqualColumns(rel)
+    there = [next((c for c in rel.columns if equal.of(c) == equal.of(o)), None) for o in columns]
+    return None if None in there else tuple(there)
+
+
+def _multiplied(rel: ir.Rel, sampler: ir.Sampler) -> bool:
+    """Whether a join above the sampler may give one of its rows several partners."""
+    if rel is sampler or not any(n is sampler for n in rel.walk()):
+        return False
+    if isinstance(rel, ir.Join) and rel.how not in ("left_semi", "left_anti"):
+        here = any(n is sampler for n in rel.left.walk())
+        other, columns = (rel.right, [r for _, r in rel.pairs]) if here else (rel.left, [x for x, _ in rel.pairs])
+        if not covers(frozenset(columns), infer_keys(other)):
+            return True
+    return any(_multiplied(c, sampler) for c in rel.children)
+
+
+def _estimated(node: ir.Aggregate, level: float | None) -> ir.Aggregate:
+    groups = _drawn(node.child)
+    whole = [g for g in groups if g[0].kind == "universe"]
+    only = whole[0] if len(groups) == len(whole) == 1 else None
+    unit = _unit(node.child, only[0].on) if only else None
+    aggs = []
+    for a in node.aggs:
+        if a.fn == "count_distinct":
+            equal = ir.EqualColumns(node.child)
+            counted = {equal.of(c) for c in ir.names_in(a.arg or "", node.child.columns)}
+            if not only or counted != {equal.of(c) for c in only[0].on} or not re.fullmatch(r"[\w`,\s()]+", a.arg):
+                raise ValueError(f"{a.name}: distinct values can be estimated from a universe sample of the columns counted")
+            a = dataclasses.replace(a, fn="distinct_universe")
+        aggs.append(a)
+    weights = sample_weights(node.child)
+    if len(weights) == 1 and weights[0].strip("`") in node.child.columns:
+        node = dataclasses.replace(node, aggs=tuple(aggs), weight=weights[0].strip("`"))
+    else:
+        node = dataclasses.replace(node, aggs=tuple(aggs), child=node.child.extend(_weight=" * ".join(weights)), weight="_weight")
+    if level:
+        if len(groups) > 1 or (whole and unit is None):
+            raise ValueError("an interval needs one sampler, or one pair of universe samplers, and its columns in the aggregate's input")
+        if not whole and _multiplied(node.child, groups[0][0]):
+            raise ValueError("a join gives a sampled row several partners, which share its chance; sample above the join, or by whole values")
+        node = dataclasses.replace(node, level=level, unit=unit or (), rate=min(s.p for s in only) if only else None)
+    return node
+
+
+def weighted(rel: ir.Rel, level: float | None = None) -> ir.Rel:
+    """Every aggregate over a sampled input estimates the whole: weights of independent samplers multiply.
+
+    With a level, the aggregates that the result shows get the ends of their intervals as further columns.
+    """
+    shown = level if isinstance(rel, (ir.Filter, ir.Sort, ir.Limit)) else None
+    over = isinstance(rel, ir.Aggregate) and not rel.weight
+    rel = rel.with_children([weighted(c, shown) for c in rel.children])
+    if over and _drawn(rel.child):
+        return _estimated(rel, level)
     return rel
 
 
+def bounds(rel: ir.Rel) -> list[str]:
+    """Outputs that are no estimates: the least and greatest values of a sample only bound those of the whole."""
+    return [a.name for n in rel.walk() if isinstance(n, ir.Aggregate) and (n.weight or ir.samplers(n.child)) for a in n.aggs if a.fn in ("min", "max")]
+
+
 def _terms(x: str, weight: str, unit: Sequence[str] | None) -> tuple[Column, Column]:
     w, v = F.col(weight), F.expr(x).cast("double")
     return F.sum(v * w), F.sum(w * (w - 1) * v * v)
