@@ -35,6 +35,19 @@ def canonical(df: DataFrame, name: str) -> Column:
     return c
 
 
+def stratum_hash(df: DataFrame, cols: Sequence[str], seed: int = 0) -> Column:
+    """64-bit hash of the values of ``cols``: what a counter of strata knows them by."""
+    return F.xxhash64(F.lit(seed).cast("long"), _nulls(cols), *(canonical(df, c) for c in cols))
+
+
+def _nulls(cols: Sequence[str]) -> Column:
+    """Where the nulls are; the hash itself skips them."""
+    nulls = F.lit(0)
+    for c in cols:
+        nulls = nulls * 2 + F.when(F.col(c).isNull(), 1).otherwise(0)
+    return nulls
+
+
 def key_hash(df: DataFrame, cols: Sequence[str], seed: int = 0, family: str = "xx64") -> Column:
     """Hash in [0, 2**52) of the values of ``cols`` in that order; null is a value of its own in each place."""
     if not cols:
@@ -44,10 +57,7 @@ def key_hash(df: DataFrame, cols: Sequence[str], seed: int = 0, family: str = "x
         return F.conv(F.substring(F.md5(F.concat_ws("|", F.lit(str(seed)), *parts)), 1, 13), 16, 10).cast("long")
     if family != "xx64":
         raise ValueError(f"unknown hash family {family}")
-    nulls = F.lit(0)
-    for c in cols:  # the hash skips nulls, so where they are goes in as well
-        nulls = nulls * 2 + F.when(F.col(c).isNull(), 1).otherwise(0)
-    return F.pmod(F.xxhash64(F.lit(seed).cast("long"), nulls, *(canonical(df, c) for c in cols)), F.lit(RANGE))
+    return F.pmod(stratum_hash(df, cols, seed), F.lit(RANGE))
 
 
 def threshold(p: float) -> int:

@@ -8,13 +8,12 @@ from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.hashing import keeps, key_hash
+from ..functions.hashing import keeps, key_hash, stratum_hash
 
 MODES = ("sketch", "partitioned", "salted", "exact", "dictionary")
 
@@ -32,6 +31,14 @@ def _weighted(df: DataFrame, p: float, weight: str | None) -> DataFrame:
     return df.withColumn(weight, F.lit(1.0 / p if p else float("nan"))) if weight else df
 
 
+def _free(name: str, df: DataFrame) -> str:
+    """A column name that the frame does not have."""
+    taken = {c.lower() for c in df.columns}
+    while name in taken:
+        name = f"_{name}"
+    return name
+
+
 def uniform(df: DataFrame, p: float, seed: int = 0, weight: str | None = None, by: Sequence[str] | None = None, family: str = "xx64") -> DataFrame:
     """Each row with chance p.
 
@@ -81,41 +88,39 @@ def distinct(
     if mode == "partitioned":
         df = df.repartition(tasks, *on)
     elif mode == "salted":
-        df = df.withColumn("_salt", F.floor(F.rand(seed) * salts)).repartition(tasks, *on, "_salt").drop("_salt")
+        salt = _free("salt", df)
+        df = df.withColumn(salt, F.floor(F.rand(seed) * salts)).repartition(tasks, *on, salt).drop(salt)
     return _counted(df, on, p, f, seed, weight, error, mode == "dictionary")
 
 
 def _exact(df, on, p, f, seed, weight, by, family) -> DataFrame:
     by = list(by or [c for c in df.columns])
     ties = [F.col(c) for c in df.columns if not isinstance(df.schema[c].dataType, T.MapType)]
-    place = F.row_number().over(Window.partitionBy(*on).orderBy(key_hash(df, by, seed, family), *ties))
-    free, coin = F.col("_place") <= f, keeps(df, by, p, seed + 1, family)
-    marked = df.withColumn("_coin", coin).withColumn("_place", place).where(free | F.col("_coin"))
+    place, coin = _free("place", df), _free("coin", df)
+    rank = F.row_number().over(Window.partitionBy(*on).orderBy(key_hash(df, by, seed, family), *ties))
+    free = F.col(place) <= f
+    marked = df.withColumn(coin, keeps(df, by, p, seed + 1, family)).withColumn(place, rank).where(free | F.col(coin))
     if weight:
         marked = marked.withColumn(weight, F.when(free, 1.0).otherwise(1.0 / p if p else 1.0))
-    return marked.drop("_place", "_coin")
+    return marked.drop(place, coin)
 
 
 def _counted(df, on, p, f, seed, weight, error, exact) -> DataFrame:
-    """One pass with a counter per task; only a 64-bit hash of the value is looked at in Python."""
+    """One pass with a counter per task.
+
+    Python sees one 64-bit hash per row and gives the row's rank back; rows themselves, the coin, the filter and the weight stay in the JVM.
+    """
     from .sketch import ExactCounter, LossyCounter
 
-    columns = df.columns
-    hashed = df.withColumn("_key", key_hash(df, on, seed))
-    schema = T.StructType([*df.schema.fields, *([T.StructField(weight, T.DoubleType(), False)] if weight else [])])
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
-
-        task = TaskContext.get().partitionId()
-        coins = np.random.Generator(np.random.MT19937(np.random.SeedSequence([seed & 0xFFFFFFFF, task])))
-        counter = ExactCounter(error) if exact else LossyCounter(error)
-        for batch in batches:
-            free = counter.ranks(batch.column("_key").to_numpy()) <= f
-            keep = free | (coins.random(len(free)) < p)
-            out = batch.select(columns).filter(pa.array(keep))
-            if weight:
-                out = out.append_column(weight, pa.array(np.where(free[keep], 1.0, 1.0 / p if p else 1.0)))
-            yield out
-
-    return hashed.mapInArrow(run, schema)
+    @F.arrow_udf("long")
+    def ranks(keys: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        counter = ExactCounter(error) if exact else LossyCounter(error)  # lives as long as the task
+        for batch in keys:
+            yield pa.array(counter.ranks(batch.to_numpy(zero_copy_only=False)))
+
+    rank, coin = _free("rank", df), _free("coin", df)
+    marked = df.withColumn(rank, ranks.asNondeterministic()(stratum_hash(df, on, seed))).withColumn(coin, F.rand(seed) < p)
+    kept = marked.where((F.col(rank) <= f) | F.col(coin))
+    if weight:
+        kept = kept.withColumn(weight, F.when(F.col(rank) <= f, 1.0).otherwise(1.0 / p if p else 1.0))
+    return kept.drop(rank, coin)

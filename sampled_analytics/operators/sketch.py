@@ -20,7 +20,8 @@ class LossyCounter:
             raise ValueError("error must lie between 0 and 1")
         self.width = math.ceil(1 / error)
         self.seen = 0
-        self.table: dict[int, list[int]] = {}
+        # Sorted keys, the count of each, and what may have been missed of it before it was met.
+        self.keys, self.counts, self.missed = (np.zeros(0, dtype=np.int64) for _ in range(3))
         self.most_entries = 0
 
     def ranks(self, keys: np.ndarray) -> np.ndarray:
@@ -41,28 +42,30 @@ class LossyCounter:
         ordered = keys[order]
         first = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]]))
         many = np.diff(np.append(first, len(keys)))
-        before, missed = np.empty(len(first), dtype=np.int64), self.seen // self.width
-        table = self.table
-        for i, (key, n) in enumerate(zip(ordered[first].tolist(), many.tolist(), strict=True)):
-            entry = table.get(key)
-            if entry is None:
-                table[key] = [n, missed]
-                before[i] = 0
-            else:
-                before[i] = entry[0]
-                entry[0] += n
-        self.most_entries = max(self.most_entries, len(table))
+        distinct = ordered[first]
+        place = np.searchsorted(self.keys, distinct)
+        known = np.zeros(len(distinct), dtype=bool)
+        inside = place < len(self.keys)
+        known[inside] = self.keys[place[inside]] == distinct[inside]
+        before = np.zeros(len(distinct), dtype=np.int64)
+        before[known] = self.counts[place[known]]
+        self.counts[place[known]] += many[known]
+        new = ~known
+        self.keys = np.insert(self.keys, place[new], distinct[new])
+        self.counts = np.insert(self.counts, place[new], many[new])
+        self.missed = np.insert(self.missed, place[new], self.seen // self.width)
+        self.most_entries = max(self.most_entries, len(self.keys))
         out = np.empty(len(keys), dtype=np.int64)
         out[order] = np.repeat(before, many) + np.arange(len(keys)) - np.repeat(first, many) + 1
         return out
 
     def _forget(self) -> None:
-        bucket = self.seen // self.width
-        self.table = {k: v for k, v in self.table.items() if v[0] + v[1] > bucket}
+        stay = self.counts + self.missed > self.seen // self.width
+        self.keys, self.counts, self.missed = self.keys[stay], self.counts[stay], self.missed[stay]
 
     def bytes(self) -> int:
-        """Largest size so far, at what a dict entry with two small integers takes."""
-        return self.most_entries * 200
+        """Largest size so far: three 64-bit numbers an entry."""
+        return self.most_entries * 24
 
 
 class ExactCounter(LossyCounter):

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from .engine import Choice
-from .functions.hashing import key_hash
+from .functions.hashing import stratum_hash
 from .plans import ir
 from .plans.lower import to_dataframe
 from .sources.tables import drain
@@ -93,7 +93,7 @@ def sketch_memory(df: DataFrame, on: Sequence[str], error: float = 1e-4) -> Data
             counter.ranks(batch.column(0).to_numpy())
         yield pa.RecordBatch.from_pydict({"task": [TaskContext.get().partitionId()], "rows": [rows], "entries": [counter.most_entries], "bytes": [counter.bytes()]})
 
-    return df.select(key_hash(df, on).alias("k")).mapInArrow(run, "task long, rows long, entries long, bytes long")
+    return df.select(stratum_hash(df, on).alias("k")).mapInArrow(run, "task long, rows long, entries long, bytes long")
 
 
 def selectivity(df: DataFrame, operator: Callable[[DataFrame], DataFrame]) -> tuple[int, int]:
