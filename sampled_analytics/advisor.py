@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import dataclasses
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -49,6 +50,34 @@ def advise(rel: ir.Aggregate, rows: int, groups: int, f: int = 100, p: float = D
     return Advice("distinct", strata, p, f, f"{groups} strata of {rows // max(groups, 1)} rows on average")
 
 
+def inject(rel: ir.Aggregate, rows: int, groups: int, f: int = 100, p: float = DEFAULT_RATE, weight: str = "sample_weight") -> ir.Aggregate:
+    """The aggregate over its input sampled as advised, for numbers of an earlier run; unchanged where no sampler is advised."""
+    advice = advise(rel, rows, groups, f, p)
+    if advice is None:
+        return rel
+    made = {
+        "uniform": lambda: rel.child.uniform(advice.p, weight=weight), "universe": lambda: rel.child.universe(advice.on, advice.p, weight=weight),
+        "distinct": lambda: rel.child.distinct(advice.on, advice.p, advice.f, weight=weight),
+    }
+    return dataclasses.replace(rel, child=made[advice.kind]())
+
+
+def recurring_advice(rel: ir.Aggregate, job_id: str, runs: DataFrame, groups: int, **options) -> ir.Aggregate:
+    """``inject`` with the rows that the job's earlier runs recorded into their samplers (``sampler_runs``)."""
+    seen = runs.where((F.col("job_id") == job_id) & F.col("n_in").isNotNull()).agg(F.max("n_in").alias("n")).first()["n"]
+    return rel if seen is None else inject(rel, int(seen), groups, **options)
+
+
 def parallel_warning(rows_per_stratum: float, f: int, tasks: int) -> bool:
     """Whether an unpartitioned distinct sampler would pass nearly everything, each task letting f rows of each stratum through."""
     return rows_per_stratum <= f * tasks
+
+
+def equal_effect(df: DataFrame, on: list[str], p: float, f: int) -> DataFrame:
+    """The uniform rate at which every stratum has as many rows to expect as a distinct sampler gives it, beside the share that this one passes.
+
+    groups, distinct_share, uniform_rate.  The small strata set the rate, so on skewed tables it is near one while the distinct sampler passes little.
+    """
+    kept = F.least("n", F.lit(f)) + F.lit(p) * F.greatest(F.col("n") - f, F.lit(0))
+    strata = df.groupBy(*on).agg(F.count("*").alias("n")).withColumn("kept", kept)
+    return strata.agg(F.count("*").alias("groups"), (F.sum("kept") / F.sum("n")).alias("distinct_share"), F.max(F.col("kept") / F.col("n")).alias("uniform_rate"))

@@ -54,7 +54,7 @@ class PrecomputedSamples:
         return sum(s.bytes for s in self.stored)
 
 
-def online_aggregate(df: DataFrame, groups: Sequence[str], value: str, by: Sequence[str], steps: int = 10, level_z: float = 1.96) -> DataFrame:
+def online_aggregate(df: DataFrame, groups: Sequence[str], value: str, by: Sequence[str], steps: int = 10, level_z: float = 1.96, family: str = "xx64") -> DataFrame:
     """Estimates of a sum per group after each tenth of the rows in random order, with shrinking intervals.
 
     The order is a hash of ``by``: a row's step is fixed, partial sums are taken per step and group in one pass, and the running totals are
@@ -62,7 +62,7 @@ def online_aggregate(df: DataFrame, groups: Sequence[str], value: str, by: Seque
     """
     from pyspark.sql import Window
 
-    step = (F.floor(key_hash(df, by, 17) * steps / float(1 << 52)) + 1).cast("int")
+    step = (F.floor(key_hash(df, by, 17, family) * steps / float(1 << 52)) + 1).cast("int")
     v = F.col(value).cast("double")
     part = df.groupBy(*groups, step.alias("step")).agg(F.sum(v).alias("_s"), F.sum(v * v).alias("_q"))
     run = Window.partitionBy(*groups).orderBy("step").rowsBetween(Window.unboundedPreceding, 0)
@@ -72,6 +72,24 @@ def online_aggregate(df: DataFrame, groups: Sequence[str], value: str, by: Seque
     return seen.select(*groups, "step", (F.col("_s") * scale).alias("estimate"), half.alias("half_width"))
 
 
+def online_join(left: DataFrame, right: DataFrame, pairs: Sequence[tuple[str, str]], value: str, left_by: Sequence[str], right_by: Sequence[str], steps: int = 10, family: str = "xx64") -> DataFrame:
+    """Estimates of a sum over a join after each share of both inputs in random order: (step, estimate), the last one exact.
+
+    Step s has met the rows of the first s shares of either input, and so s^2 of the steps^2 pairs of shares.  A pair of rows is met at the later of its two
+    steps: one join and one aggregation give the partial sums, and the running totals go over as many rows as there are steps.
+    """
+    from pyspark.sql import Window
+
+    def stepped(df: DataFrame, by: Sequence[str], name: str) -> DataFrame:
+        return df.withColumn(name, (F.floor(key_hash(df, by, 17, family) * steps / float(1 << 52)) + 1).cast("int"))
+
+    a, b = stepped(left, left_by, "_left_step"), stepped(right, right_by, "_right_step")
+    met = a.join(b, [a[x] == b[y] for x, y in pairs]).groupBy(F.greatest("_left_step", "_right_step").alias("step")).agg(F.sum(F.col(value).cast("double")).alias("s"))
+    run = Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0)
+    scale = F.lit(float(steps)) / F.col("step")
+    return met.select("step", (F.sum("s").over(run) * scale * scale).alias("estimate"))
+
+
 def missed_by(df: DataFrame, groups: Sequence[str], sampled: DataFrame) -> DataFrame:
     """Groups of the table, those the sample has, and the share that it misses."""
     a, b = df.select(*groups).distinct(), sampled.select(*groups).distinct()

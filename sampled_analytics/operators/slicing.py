@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Sequence
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import keeps, key_hash, threshold
@@ -16,6 +16,19 @@ def split_train_test(df: DataFrame, p: float, by: Sequence[str], seed: int = 0,
     return df.where(chosen), df.where(~chosen)
 
 
+def split_distinct(df: DataFrame, on: Sequence[str], p: float, f: int, by: Sequence[str], seed: int = 0, family: str = "xx64") -> tuple[DataFrame, DataFrame]:
+    """Training rows by a distinct sampler, at least f of every value of ``on``, and all the others; ``by`` identifies rows.
+
+    Rows are ranked by a hash, so both parts come out of the same decision however the input is laid out.
+    """
+    place = F.row_number().over(Window.partitionBy(*on).orderBy(key_hash(df, by, seed, family), *by))
+    name = "train"
+    while name in df.columns:
+        name = f"_{name}"
+    marked = df.withColumn(name, place).withColumn(name, (F.col(name) <= f) | keeps(df, by, p, seed + 1, family))
+    return marked.where(F.col(name)).drop(name), marked.where(~F.col(name)).drop(name)
+
+
 def split_many(df: DataFrame, shares: Sequence[float], by: Sequence[str], seed: int = 0, family: str = "xx64") -> list[DataFrame]:
     """Disjoint parts of the given shares of the values of ``by``."""
     if abs(sum(shares) - 1) > 1e-9:

@@ -83,3 +83,8 @@ def distinct_stream(stream: DataFrame, on: Sequence[str], p: float, f: int, ts:
 def write_batches(df: DataFrame, each: Callable[[DataFrame, int], None], checkpoint: str, mode: str = "append"):
     """Hand each micro-batch to ``each`` with its number; available input only, then stop."""
     return df.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).outputMode(mode).trigger(availableNow=True).start()
+
+
+def late_rows(query) -> int:
+    """Rows that a finished query left out because they came after the watermark."""
+    return sum(op["numRowsDroppedByWatermark"] for progress in query.recentProgress for op in progress["stateOperators"])

@@ -63,9 +63,33 @@ def _stage(store, stage: int):
         return None
 
 
+def _physical(df: DataFrame):
+    """The physical plan, as it stands before the adaptive execution changes it."""
+    plan = df._jdf.queryExecution().executedPlan()
+    return plan.initialPlan() if plan.getClass().getSimpleName() == "AdaptiveSparkPlanExec" else plan
+
+
+def _below(plan) -> list:
+    kids = plan.children()
+    return [kids.apply(i) for i in range(kids.size())]
+
+
 def exchanges(df: DataFrame) -> int:
-    """Shuffles and broadcasts in the physical plan."""
-    return df._jdf.queryExecution().executedPlan().toString().count("Exchange")
+    """Shuffles and broadcasts that the physical plan makes; one that is used again counts once."""
+
+    def count(plan) -> int:
+        return plan.getClass().getSimpleName().endswith("ExchangeExec") * (not plan.getClass().getSimpleName().startswith("Reused")) + sum(map(count, _below(plan)))
+
+    return count(_physical(df))
+
+
+def passes(df: DataFrame) -> int:
+    """Task passes on the longest path from a leaf: one more than the exchanges on it."""
+
+    def deepest(plan) -> int:
+        return plan.getClass().getSimpleName().endswith("ExchangeExec") + max(map(deepest, _below(plan)), default=0)
+
+    return 1 + deepest(_physical(df))
 
 
 def operator_height(df: DataFrame) -> int:
@@ -75,9 +99,22 @@ def operator_height(df: DataFrame) -> int:
 
 
 def task_heights(engine, rel: ir.Rel) -> list[int]:
-    """For each sampler of the planned query the task pass that it runs in: one more than the shuffles below it."""
+    """For each sampler of the planned query the task pass that it runs in, counted along the longest path below it."""
     planned = engine.plan(rel).rel
-    return [1 + to_dataframe(s.child, engine.catalog.load)._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") for s in ir.samplers(planned)]
+    return [passes(to_dataframe(s.child, engine.catalog.load)) for s in ir.samplers(planned)]
+
+
+def sampler_rows(engine, choice: Choice) -> list[tuple[int, int]]:
+    """Rows into and out of each sampler of a planned query, in the order of the plan; all are counted in one run."""
+    parts = []
+    for i, s in enumerate(ir.samplers(choice.rel)):
+        for side, rel in enumerate((s.child, s)):
+            parts.append(to_dataframe(rel, engine.catalog.load).agg(F.count("*").alias("n")).select(F.lit(i).alias("i"), F.lit(side).alias("side"), "n"))
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionAll(p)
+    found = {(r.i, r.side): r.n for r in out.collect()}
+    return [(found[i, 0], found[i, 1]) for i in range(len(parts) // 2)]
 
 
 def sketch_memory(df: DataFrame, on: Sequence[str], error: float = 1e-4) -> DataFrame:
@@ -103,20 +140,28 @@ def selectivity(df: DataFrame, operator: Callable[[DataFrame], DataFrame]) -> tu
     return before.get["n"], after.get["n"]
 
 
-def sampler_rate(spark: SparkSession, scan: DataFrame, operator: Callable[[DataFrame], DataFrame], bytes_in: int, runs: int = 3) -> dict[str, float]:
-    """Megabits per second through an operator: the time with it less the time without, best of several runs."""
+def sampler_rate(spark: SparkSession, scan: DataFrame, operator: Callable[[DataFrame], DataFrame], bytes_in: int, runs: int = 3, most_times: int = 16) -> dict[str, float | None]:
+    """Megabits per second through an operator in one task: bytes over the task time that it adds to a bare scan, summed over tasks.
+
+    The input is repeated until the time added is clearly more than what equal runs differ by.  If it never is, there is no rate, only a bound: ``at_least``.
+    """
 
-    def best(df: DataFrame) -> float:
-        found = []
-        for _ in range(runs):
-            t = time.perf_counter()
-            drain(df)
-            found.append(time.perf_counter() - t)
-        return min(found)
+    def spent(df: DataFrame) -> list[float]:
+        return sorted(measure(spark, lambda: drain(df)).compute_s for _ in range(runs))
 
-    bare, loaded = best(scan), best(operator(scan))
-    own = max(loaded - bare, 1e-3)
-    return {"scan_s": bare, "with_operator_s": loaded, "mbps": bytes_in * 8 / own / 1e6}
+    times = 1
+    while True:
+        rows = scan
+        for _ in range(times - 1):
+            rows = rows.unionAll(scan)
+        bare, loaded = spent(rows), spent(operator(rows))
+        noise = max(bare[-1] - bare[0], loaded[-1] - loaded[0], 1e-3)
+        own = loaded[0] - bare[0]
+        if own > 2 * noise or times >= most_times:
+            break
+        times *= 2
+    megabits = bytes_in * times * 8 / 1e6
+    return {"scan_s": bare[0], "with_operator_s": loaded[0], "mbps": megabits / own if own > 2 * noise else None, "at_least": megabits / max(own + noise, noise)}
 
 
 SAMPLER_RUNS = (
@@ -125,14 +170,14 @@ SAMPLER_RUNS = (
 JOB_RUNS = ("run_id string, job_id string, day date, n_logical int, n_physical int, selects int, lines int, chars int, latency_s double, compute_s double, bytes_read long, bytes_written long, tasks long")
 
 
-def record(spark: SparkSession, job_id: str, day, choice: Choice, text: str, cost: Cost) -> tuple[DataFrame, DataFrame]:
-    """A run as rows of ``sampler_runs`` and ``job_runs``."""
+def record(spark: SparkSession, job_id: str, day, choice: Choice, text: str, cost: Cost, rows_through: Sequence[tuple[int, int]] | None = None) -> tuple[DataFrame, DataFrame]:
+    """A run as rows of ``sampler_runs`` and ``job_runs``; ``rows_through``: rows into and out of each sampler."""
     run = uuid.uuid4().hex
     written, planned = ir.samplers(choice.written), ir.samplers(choice.rel)
     rows = []
     for i, s in enumerate(planned):
         above = written[min(i, len(written) - 1)]
-        rows.append((run, job_id, day, s.kind, s.p, s.f, list(s.on), None, None, len(s.child.columns), len(s.columns), ir.height(above), ir.height(s), bool(s.weight), s.seed))
+        rows.append((run, job_id, day, s.kind, s.p, s.f, list(s.on), *(rows_through[i] if rows_through else (None, None)), len(s.child.columns), len(s.columns), ir.height(above), ir.height(s), bool(s.weight), s.seed))
     selects, lines, chars = script_size(text)
     job = [(run, job_id, day, len(written), len(planned), selects, lines, chars, *asdict(cost).values())]
     return spark.createDataFrame(rows, SAMPLER_RUNS), spark.createDataFrame(job, JOB_RUNS)

@@ -59,3 +59,10 @@ def quantiles(df: DataFrame, column: str, q: Sequence[float] = (0.1, 0.25, 0.5,
 def column_sets(runs: DataFrame) -> DataFrame:
     """Numbers of universe and strata columns, and schema widths before and after."""
     return runs.groupBy("kind", F.size("on").alias("columns")).agg(F.count("*").alias("samplers"), F.avg("in_width").alias("in_width"), F.avg("out_width").alias("out_width"))
+
+
+def job_size(jobs: DataFrame) -> DataFrame:
+    """Share of jobs at or below each size, for compute hours, bytes read and bytes written."""
+    sizes = F.explode(F.array(*(F.struct(F.lit(n).alias("measure"), c.cast("double").alias("size")) for n, c in (("compute_hours", F.col("compute_s") / 3600), ("bytes_read", F.col("bytes_read")), ("bytes_written", F.col("bytes_written")))))).alias("z")
+    counts = jobs.select(sizes).select("z.measure", "z.size").groupBy("measure", "size").agg(F.count("*").alias("n"))
+    return running_sum(counts, ["measure"], "size", "n").select("measure", "size", (F.col("running") / F.col("total")).alias("share"))

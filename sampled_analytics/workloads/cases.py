@@ -74,10 +74,10 @@ def _case1(spark: SparkSession, d: str) -> DataFrame:
 
 
 def case2_plan(e: Engine, p: float = 0.01) -> ir.Rel:
-    """A few raw rows by explicit sampling feed a deep plan; nothing is weighted."""
+    """A few raw rows by explicit sampling, each with what its user did within six hours; nothing is weighted."""
     seeds = e.table("events").where("event_type <> 'error'").uniform(p, seed=12, by=["event_id"], family="md5")
-    around = e.table("events").select(a_user="user_id", a_id="event_id", a_type="event_type", a_value="value")
-    near = seeds.join(around, [("user_id", "a_user")], residual="a_id BETWEEN event_id - 200 AND event_id + 200")
+    around = e.table("events").select(a_user="user_id", a_ts="ts", a_type="event_type", a_value="value")
+    near = seeds.join(around, [("user_id", "a_user")], residual="a_ts BETWEEN ts - INTERVAL 6 HOURS AND ts + INTERVAL 6 HOURS")
     return near.group(["user_id", "a_type"], Agg("events", "count"), Agg("users", "count_distinct", "event_id"))
 
 
@@ -141,12 +141,13 @@ RULES: dict[str, tuple[Callable[[Engine], ir.Rel], str]] = {
     "V3a": (lambda e: _orders_customers(e).universe(["c_custkey", "o_orderstatus"], 0.1, 20, family="md5").select("o_orderkey"), f"SELECT o_orderkey FROM {_JOINED} WHERE {duckdb_keeps(['o_custkey', 'o_orderstatus'], 0.1, 20)}"),
     "V3b": (lambda e: e.table("customer").join(e.table("orders"), [("c_custkey", "o_custkey")]).universe(["c_custkey"], 0.1, 20, weight="w", family="md5").select("o_orderkey", "c_custkey", "w"), f"SELECT o_orderkey, c_custkey, 10.0::DOUBLE AS w FROM {_JOINED} WHERE {duckdb_keeps(['o_custkey'], 0.1, 20)}"),
     "D1": (lambda e: _exact(e.table("orders").select("o_orderkey", "o_custkey", odd="o_custkey % 2"), ["o_custkey", "odd"]), _exact_sql("SELECT o_orderkey, o_custkey, o_custkey % 2 AS odd FROM orders", "o_orderkey, o_custkey, odd", "o_custkey")),
-    "D2": (lambda e: _exact(e.table("orders").where("o_custkey < 500", "o_totalprice > 50000"), ["o_custkey"]).select("o_orderkey", "w"), _exact_sql("SELECT * FROM orders WHERE o_custkey < 500 AND o_totalprice > 50000", "o_orderkey", "o_custkey")),
+    "D2": (lambda e: _exact(e.table("orders").where("o_orderpriority <> '5-LOW'", "o_totalprice > 50000"), ["o_orderpriority"]).select("o_orderkey", "w"), _exact_sql("SELECT * FROM orders WHERE o_orderpriority <> '5-LOW' AND o_totalprice > 50000", "o_orderkey", "o_orderpriority")),
     "D3": (lambda e: _exact(_orders_customers(e), ["c_custkey", "o_orderstatus"]).select("o_orderkey", "c_name", "w"), _exact_sql(f"SELECT * FROM {_JOINED}", "o_orderkey, c_name", "c_custkey, o_orderstatus")),
     "D3_outer": (
         lambda e: _exact(e.table("orders").join(e.table("customer").where("c_mktsegment = 'BUILDING'"), [("o_custkey", "c_custkey")], "left"), ["o_custkey", "o_orderstatus"]).select("o_orderkey", "c_name", "w"),
         _exact_sql("SELECT * FROM orders LEFT JOIN (SELECT * FROM customer WHERE c_mktsegment = 'BUILDING') AS c ON o_custkey = c_custkey", "o_orderkey, c_name", "o_custkey, o_orderstatus"),
     ),
+    "X_D": (lambda e: _exact(_orders_customers(e), ["o_custkey", "c_mktsegment"]).select("o_orderkey", "c_name", "w"), _exact_sql(f"SELECT * FROM {_JOINED}", "o_orderkey, c_name", "o_custkey, c_mktsegment")),
     "X_U": (lambda e: e.table("customer").select(k="c_nationkey", i="c_custkey").union(e.table("supplier").select(k="s_nationkey", i="s_suppkey")).universe(["k"], 0.3, 20, family="md5"), f"SELECT k, i FROM (SELECT c_nationkey AS k, c_custkey AS i FROM customer UNION ALL SELECT s_nationkey, s_suppkey FROM supplier) WHERE {duckdb_keeps(['k'], 0.3, 20)}"),
     "X_S": (lambda e: e.table("customer").join(e.table("orders").where("o_totalprice > 300000"), [("c_custkey", "o_custkey")], "left_semi").universe(["c_custkey"], 0.2, 20, family="md5").select("c_custkey"), f"SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 300000) AND {duckdb_keeps(['c_custkey'], 0.2, 20)}"),
     "X_A": (lambda e: e.table("orders").group(["o_custkey"], Agg("n", "count")).universe(["o_custkey"], 0.2, 20, family="md5"), f"SELECT o_custkey, COUNT(*) AS n FROM orders WHERE {duckdb_keeps(['o_custkey'], 0.2, 20)} GROUP BY 1"),
@@ -215,7 +216,8 @@ def _weighted_median(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _online(spark: SparkSession, d: str) -> DataFrame:
-    return baselines.online_aggregate(load(spark, d, "orders"), ["o_orderstatus"], "o_totalprice", ["o_orderkey"])
+    out = baselines.online_aggregate(load(spark, d, "orders"), ["o_orderstatus"], "o_totalprice", ["o_orderkey"], family="md5")
+    return out.select("o_orderstatus", "step", *(F.round(c, 2).alias(c) for c in ("estimate", "half_width")))
 
 
 def _joint_rate(spark: SparkSession, d: str) -> DataFrame:
@@ -298,13 +300,14 @@ _Z = "1.959963984540054::DOUBLE"
 ORACLES: dict[str, str] = {
     **{f"rule_{n.lower()}": sql for n, (_, sql) in RULES.items()},
     "zipf_groups": f"SELECT {_SKEW_SQL} AS skew_key, COUNT(*) AS n FROM lineitem GROUP BY 1",
-    "case2_explicit": f"SELECT a.user_id, b.event_type AS a_type, COUNT(*) AS events, COUNT(DISTINCT a.event_id) AS users FROM (SELECT * FROM events WHERE event_type <> 'error' AND {duckdb_keeps(['event_id'], 0.01, 12)}) a JOIN events b ON a.user_id = b.user_id AND b.event_id BETWEEN a.event_id - 200 AND a.event_id + 200 GROUP BY ALL",
+    "case2_explicit": f"SELECT a.user_id, b.event_type AS a_type, COUNT(*) AS events, COUNT(DISTINCT a.event_id) AS users FROM (SELECT * FROM events WHERE event_type <> 'error' AND {duckdb_keeps(['event_id'], 0.01, 12)}) a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts - INTERVAL 6 HOUR AND a.ts + INTERVAL 6 HOUR GROUP BY ALL",
     "err_metrics_example": "SELECT 3::BIGINT AS true_groups, 0.333333::DOUBLE AS missed_groups, 0::BIGINT AS extra_groups, 0.175::DOUBLE AS avg_avg_rel_err, 0.275::DOUBLE AS avg_max_rel_err, 0.108333::DOUBLE AS avg_abs_over_true, 0::BIGINT AS zero_truth",
     "ci_uniform": f"SELECT o_orderstatus, ROUND(t, 2) AS total, ROUND(t - {_Z} * sqrt(vt), 2) AS total_lo, ROUND(t + {_Z} * sqrt(vt), 2) AS total_hi, ROUND(n, 2) AS n, ROUND(n - {_Z} * sqrt(vn), 2) AS n_lo, ROUND(n + {_Z} * sqrt(vn), 2) AS n_hi FROM (SELECT o_orderstatus, SUM(o_totalprice) * 10 AS t, SUM(o_totalprice * o_totalprice) * 90 AS vt, COUNT(*) * 10.0::DOUBLE AS n, COUNT(*) * 90.0::DOUBLE AS vn FROM orders WHERE {duckdb_keeps(['o_orderkey'], 0.1, 31)} GROUP BY 1)",
     "ci_universe": f"SELECT o_orderstatus, ROUND(t, 2) AS total, ROUND(t - {_Z} * sqrt(vt), 2) AS total_lo, ROUND(t + {_Z} * sqrt(vt), 2) AS total_hi, ROUND(n, 2) AS n, ROUND(n - {_Z} * sqrt(vn), 2) AS n_lo, ROUND(n + {_Z} * sqrt(vn), 2) AS n_hi FROM (SELECT o_orderstatus, SUM(x) * 10 AS t, SUM(x * x) * 90 AS vt, SUM(m) * 10.0::DOUBLE AS n, SUM(m * m) * 90.0::DOUBLE AS vn FROM (SELECT o_orderstatus, o_custkey, SUM(o_totalprice) AS x, COUNT(*)::DOUBLE AS m FROM orders WHERE {duckdb_keeps(['o_custkey'], 0.1, 31)} GROUP BY ALL) GROUP BY 1)",
     "ci_mean": f"SELECT o_orderpriority, ROUND(m, 2) AS price, ROUND(m - {_Z} * h, 2) AS price_lo, ROUND(m + {_Z} * h, 2) AS price_hi FROM (SELECT o_orderpriority, avg(o_totalprice) AS m, sqrt(90 * (SUM(o_totalprice * o_totalprice) - COUNT(*) * avg(o_totalprice) * avg(o_totalprice))) / (COUNT(*) * 10) AS h FROM orders WHERE {duckdb_keeps(['o_orderkey'], 0.1, 31)} GROUP BY 1)",
     "weighted_median": f"WITH kept AS (SELECT event_type, value, CASE WHEN place <= 5 THEN 1.0::DOUBLE ELSE 10.0::DOUBLE END AS w FROM (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY {duckdb_hash(['event_id'], 3)}, event_id) AS place FROM events) WHERE place <= 5 OR {duckdb_keeps(['event_id'], 0.1, 4)}), run AS (SELECT event_type, value, SUM(w) OVER (PARTITION BY event_type ORDER BY value) AS r, SUM(w) OVER (PARTITION BY event_type) AS t FROM kept) SELECT event_type, MIN(value) AS median FROM run WHERE r >= 0.5 * t GROUP BY 1",
     "distinct_values_estimate": f"SELECT COUNT(DISTINCT o_custkey) / 0.1::DOUBLE AS distinct_values FROM orders WHERE {duckdb_keeps(['o_custkey'], 0.1, 31)}",
+    "online_aggregation": f"SELECT o_orderstatus, step, ROUND(s * 10 / step, 2) AS estimate, ROUND(1.96::DOUBLE * sqrt(q * (10.0::DOUBLE / step) * (10.0::DOUBLE / step - 1)), 2) AS half_width FROM (SELECT o_orderstatus, step, SUM(s) OVER w AS s, SUM(q) OVER w AS q FROM (SELECT o_orderstatus, CAST(floor({duckdb_hash(['o_orderkey'], 17)} * 10 / 4503599627370496.0::DOUBLE) + 1 AS INTEGER) AS step, SUM(o_totalprice) AS s, SUM(o_totalprice * o_totalprice) AS q FROM orders GROUP BY ALL) WINDOW w AS (PARTITION BY o_orderstatus ORDER BY step))",
     "shape_top": f"SELECT o_custkey, ROUND(spent, 2) AS spent FROM {_SPENT} ORDER BY spent DESC, o_custkey LIMIT 10",
     "shape_having": f"SELECT o_custkey, ROUND(spent, 2) AS spent FROM {_SPENT} WHERE spent > 3000000",
     "shape_nested": f"SELECT CAST(FLOOR(spent / 1000000) AS BIGINT) AS class_, COUNT(*) AS customers FROM {_SPENT} GROUP BY 1",

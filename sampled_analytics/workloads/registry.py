@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..engine import Engine
 from ..sources.tables import Catalog
-from . import cases, relops, sources, tpch
+from . import cases, planned, relops, sources, studies, tpch
 from .sqltext import plain_sql, run_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -28,13 +28,9 @@ def rounded(df: DataFrame, digits: int = 4) -> DataFrame:
     return df.select(*(F.round(c, digits).alias(c) if kind == "double" else F.col(c) for c, kind in df.dtypes))
 
 
-#: Rules beyond the standard set that let single queries shrink more.
-_MORE = {4: ("X-S",), 17: ("X-A",), 20: ("X-A",), 22: ("X-S",)}
-
-
 def _sampled(number: int, keyed: bool = True, push: bool = True) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        e = engine(spark, sf_dir, extensions=_MORE.get(number, ()))
+        e = engine(spark, sf_dir, extensions=planned.MORE.get(number, ()))
         return rounded(e.run(tpch.SAMPLED[number](e, keyed), push=push))
 
     return run
@@ -46,11 +42,11 @@ def queries() -> dict[str, Query]:
         found[f"tpch_q{n:02d}_sampled"] = _sampled(n)
     found["tpch_q05_uniform"] = _sampled(5, keyed=False)
     found["tpch_q05_unpushed"] = _sampled(5, push=False)
-    return found | relops.QUERIES | {n: _text(sql) for n, sql in relops.TEXTS.items()} | cases.QUERIES | sources.QUERIES
+    return found | relops.QUERIES | {n: _text(sql) for n, sql in relops.TEXTS.items()} | cases.QUERIES | sources.QUERIES | planned.QUERIES | studies.QUERIES
 
 
 def oracles() -> dict[str, str]:
     found = {name: plain_sql(sql) for name, sql in tpch.EXACT.items()}
     found |= {f"tpch_q{n:02d}_sampled": plain_sql(sql) for n, sql in tpch.SAMPLED_SQL.items()}
     found["tpch_q05_unpushed"] = found["tpch_q05_sampled"]
-    return found | relops.ORACLES | {n: plain_sql(sql) for n, sql in relops.TEXTS.items()} | cases.ORACLES | sources.ORACLES
+    return found | relops.ORACLES | {n: plain_sql(sql) for n, sql in relops.TEXTS.items()} | cases.ORACLES | sources.ORACLES | planned.ORACLES | studies.ORACLES
