@@ -34,6 +34,13 @@ def lineitem_skew(spark: SparkSession, d: str) -> DataFrame:
     return load(spark, d, "lineitem").withColumn("skew_key", F.least(F.lit(100), F.ceil(1.0 / ((h + 1) / F.lit(4503599627370496.0)))).cast("int"))
 
 
+def skewed_catalog(spark: SparkSession, d: str) -> Catalog:
+    """The tables with suppliers of lines by that key: a hundred suppliers whose shares fall with the square of their number."""
+    catalog, lines = Catalog(spark, d), lineitem_skew(spark, d)
+    catalog.add("lineitem", lines.withColumn("l_suppkey", F.col("skew_key").cast("long")).drop("skew_key"))
+    return catalog
+
+
 def _zipf_groups(spark: SparkSession, d: str) -> DataFrame:
     return lineitem_skew(spark, d).groupBy("skew_key").agg(F.count("*").alias("n"))
 

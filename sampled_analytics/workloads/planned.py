@@ -14,7 +14,7 @@ from ..plans import ir
 from ..plans.ir import Agg
 from ..sources.tables import Catalog
 from ..sqlfront import Script
-from . import tpch
+from . import cases, tpch
 from .sqltext import plain_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -145,11 +145,11 @@ ANSWERS: dict[int, tuple[list[str], list[str]]] = {
 MEASURES = ["true_groups", "missed_groups", "extra_groups", "avg_avg_rel_err", "avg_max_rel_err", "avg_abs_over_true", "zero_truth"]
 
 
-def errors_of(number: int, keyed: bool = True) -> Query:
-    """Error measures of one sampled query's answer against the exact one."""
+def errors_of(number: int, keyed: bool = True, skewed: bool = False) -> Query:
+    """Error measures of one sampled query's answer against the exact one; skewed: suppliers with a Zipf factor of 2."""
 
     def run(spark: SparkSession, d: str) -> DataFrame:
-        e = _engine(spark, d, extensions=MORE.get(number, ()))
+        e = Engine(spark, cases.skewed_catalog(spark, d) if skewed else Catalog(spark, d), extensions=MORE.get(number, ()))
         rel, (keys, aggs) = tpch.SAMPLED[number](e, keyed), ANSWERS[number]
         truth, answer = e.exact(rel), e.run(rel)
         if not aggs:  # an answer of groups alone: whether they are there
@@ -159,8 +159,8 @@ def errors_of(number: int, keyed: bool = True) -> Query:
     return run
 
 
-def _all_errors(spark: SparkSession, d: str) -> DataFrame:
-    parts = [errors_of(n)(spark, d).select(F.lit(n).alias("query"), *MEASURES) for n in ANSWERS]
+def _all_errors(spark: SparkSession, d: str, skewed: bool = False) -> DataFrame:
+    parts = [errors_of(n, skewed=skewed)(spark, d).select(F.lit(n).alias("query"), *MEASURES) for n in ANSWERS]
     out = parts[0]
     for p in parts[1:]:
         out = out.unionByName(p)
@@ -213,7 +213,7 @@ QUERIES: dict[str, Query] = {
     "planner_ci_uniform": _with_interval(_uniform), "planner_ci_universe": _with_interval(_universe), "planner_ci_distinct": _with_interval(_distinct), "planner_ci_pair": _with_interval(_pair),
     "planner_distinct_values": _distinct_values, "planner_uneven_pair": _uneven_pair,
     "script_star": _star_script, "script_statements": lambda s, d: script(s, d, STATEMENTS_SCRIPT), "script_clause": lambda s, d: script(s, d, CLAUSE_SCRIPT),
-    "err_metrics_all": _all_errors,
+    "err_metrics_all": _all_errors, "err_metrics_skewed": lambda s, d: _all_errors(s, d, skewed=True),
 }
 
 ORACLES: dict[str, str] = {
@@ -228,6 +228,9 @@ ORACLES: dict[str, str] = {
 }
 
 
+ORACLES["err_metrics_skewed"] = f"WITH lineitem AS (SELECT * REPLACE (CAST({cases._SKEW_SQL} AS BIGINT) AS l_suppkey) FROM main.lineitem) " + ORACLES["err_metrics_all"]
+
+
 def star_oracle(seed: int) -> str:
     """The star script's answer; ``seed`` is the one that its statement gets."""
     return (

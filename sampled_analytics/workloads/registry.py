@@ -40,6 +40,7 @@ def queries() -> dict[str, Query]:
     found: dict[str, Query] = {name: _text(sql) for name, sql in tpch.EXACT.items()}
     for n in tpch.SAMPLED:
         found[f"tpch_q{n:02d}_sampled"] = _sampled(n)
+        found[f"tpch_q{n:02d}_production"] = _sampled(n, keyed=False)
     found["tpch_q05_uniform"] = _sampled(5, keyed=False)
     found["tpch_q05_unpushed"] = _sampled(5, push=False)
     return found | relops.QUERIES | {n: _text(sql) for n, sql in relops.TEXTS.items()} | cases.QUERIES | sources.QUERIES | planned.QUERIES | studies.QUERIES
