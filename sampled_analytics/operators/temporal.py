@@ -7,6 +7,8 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .ranks import range_of
+
 
 def interval_join(left: DataFrame, right: DataFrame, on: Sequence[str], left_ts: str, right_ts: str, before: int, after: int) -> DataFrame:
     """Pairs with equal ``on`` whose right time lies in [left - before, left + after] seconds.
@@ -28,15 +30,25 @@ def interval_join(left: DataFrame, right: DataFrame, on: Sequence[str], left_ts:
 def asof_join(left: DataFrame, right: DataFrame, on: Sequence[str], left_ts: str, right_ts: str, values: Sequence[str]) -> DataFrame:
     """Each left row with ``values`` of the latest right row of its key at or before its time; null where there is none.
 
-    Both sides go through one window per key, ordered by time, so a row is compared with its neighbours alone.  At equal times right rows come first, the
-    last of them by its values.
+    Both sides go through one window per key and range of time, ordered by time, so a row is compared with its neighbours alone and a key with a long history
+    is many groups.  What the earlier ranges of a key leave behind is one row for each range, carried on by a second window.  At equal times right rows come first,
+    the last of them by its values.  Null keys match nothing.
     """
     marked = left.select(*left.columns, F.col(left_ts).alias("_t"), F.lit(1).alias("_side"), *(F.lit(None).cast(right.schema[v].dataType).alias(f"_v_{v}") for v in values), F.lit(False).alias("_has"))
     empty = [F.col(c) if c in on else F.lit(None).cast(left.schema[c].dataType).alias(c) for c in left.columns]
-    other = right.select(*empty, F.col(right_ts).alias("_t"), F.lit(0).alias("_side"), *(F.col(v).alias(f"_v_{v}") for v in values), F.lit(True).alias("_has"))
-    run = Window.partitionBy(*on).orderBy("_t", "_side", *(f"_v_{v}" for v in values)).rowsBetween(Window.unboundedPreceding, 0)
-    held = F.last(F.when(F.col("_has"), F.struct(*(F.col(f"_v_{v}").alias(v) for v in values))), ignorenulls=True).over(run)
-    return marked.unionByName(other).withColumn("_held", held).where("_side = 1").select(*left.columns, *(F.col(f"_held.{v}").alias(v) for v in values))
+    keyed = right.where(" AND ".join(f"`{c}` IS NOT NULL" for c in on)) if on else right
+    other = keyed.select(*empty, F.col(right_ts).alias("_t"), F.lit(0).alias("_side"), *(F.col(v).alias(f"_v_{v}") for v in values), F.lit(True).alias("_has"))
+    rows = marked.unionByName(other)
+    rows = rows.withColumn("_range", range_of(rows, "_t"))
+    found = F.when(F.col("_has"), F.struct(*(F.col(f"_v_{v}").alias(v) for v in values)))
+    left_behind = F.max(F.when(F.col("_has"), F.struct("_t", *(F.col(f"_v_{v}").alias(v) for v in values)))).alias("_last")
+    earlier = Window.partitionBy(*on).orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
+    carried = rows.groupBy(*on, "_range").agg(left_behind).select(*(F.col(c).alias(f"_on_{c}") for c in on), F.col("_range").alias("_r"), F.last("_last", ignorenulls=True).over(earlier).alias("_before"))
+    run = Window.partitionBy(*on, "_range").orderBy("_t", "_side", *(f"_v_{v}" for v in values)).rowsBetween(Window.unboundedPreceding, 0)
+    inside = rows.withColumn("_held", F.last(found, ignorenulls=True).over(run)).where("_side = 1")
+    same = [F.col("_range") == F.col("_r"), *(F.col(c).eqNullSafe(F.col(f"_on_{c}")) for c in on)]
+    # A right row of the same range is later than any of an earlier one.
+    return inside.join(carried, same, "left").select(*left.columns, *(F.when(F.col("_held").isNotNull(), F.col(f"_held.{v}")).otherwise(F.col(f"_before.{v}")).alias(v) for v in values))
 
 
 def by_window(df: DataFrame, ts: str, keys: Sequence[str], *aggs, size: str | None = None, slide: str | None = None, gap: str | None = None) -> DataFrame:
