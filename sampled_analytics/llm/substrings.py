@@ -22,7 +22,7 @@ from .shared import free_name
 from .textkit import SPACE, U64, Texts, blocks, hash_runs, mix, runs, seeds, texts_of
 
 #: Mean words in a chunk, bytes after which a chunk without a border is cut, words of a window, windows of which one is looked up, words of a passage worth cutting.
-CHUNK_WORDS, CHUNK_BYTES, WINDOW_WORDS, AMONG, LEAST_WORDS = 2, 256, 12, 8, 40
+CHUNK_WORDS, CHUNK_BYTES, WINDOW_WORDS, AMONG, LEAST_WORDS = 2, 256, 12, 8, 48
 #: Bytes on either side of the windows found: equal text that goes on further would have had another window.
 AROUND = (AMONG + 3) * CHUNK_BYTES
 _GEAR = (seeds(256, 23) & U64(0xFFFF)).astype(np.uint16)
@@ -118,7 +118,12 @@ def windows_of(texts: Texts):
     again[1:] = (out[1:] == out[:-1]) & (mine[1:] == mine[:-1])
     chosen = chosen & ~again | ~again & np.append(again[1:], False)
     heads = np.flatnonzero(~again)
-    last = last[np.append(heads, len(i))[np.searchsorted(heads, at, side="right")] - 1]
+    after = np.append(heads, len(i))[np.searchsorted(heads, at, side="right")]
+    last = last[after - 1]
+    # A run that is a passage by itself is looked up among those alone: the first document with the window may have too short a run.
+    alone = (after - at > 1) & (after - at + WINDOW_WORDS > LEAST_WORDS)
+    with np.errstate(over="ignore"):
+        out = np.where(alone, mix(out + factor[1]), out)
     i, last, out, mine = i[chosen], last[chosen], out[chosen], mine[chosen]
     base = texts.offsets[mine]
     return out, mine, starts[i] - base, ends[last - 1] - base
@@ -213,16 +218,16 @@ def _edge(column: str, at: Column) -> Column:
 
 def passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Runs of words that an earlier document has: (id, text_hash, start, stop, first_id, passage); those of one text may overlap."""
-    where, texts = places(docs, id_col, text_col), _named(docs, id_col, text_col)
-    holders = texts.withColumnsRenamed({"id": "holder", "text": "theirs"})
-    there = where.join(holders.hint("merge"), F.col("first_id") == F.col("holder"))
+    # Both joins take the texts by id under the same names: Spark shuffles them once.
+    where, texts = places(docs, id_col, text_col), _named(docs, id_col, text_col).withColumnsRenamed({"id": "owner", "text": "whole"})
+    there = where.join(texts.hint("merge"), F.col("first_id") == F.col("owner"))
     # Only the stretch to compare goes on: its length follows the windows found, not the length of the earlier text.
     begin = F.greatest(F.col("low") - AROUND, F.lit(0), F.col("shift"))
-    end = F.least(F.col("high") + AROUND, F.octet_length("theirs") + F.col("shift"))
-    there = there.select("id", "first_id", F.col("theirs").cast("binary").alias("theirs"), begin.alias("begin"), (begin - F.col("shift")).alias("a"), (end - F.col("shift")).alias("b")).where("a < b")
+    end = F.least(F.col("high") + AROUND, F.octet_length("whole") + F.col("shift"))
+    there = there.select("id", "first_id", F.col("whole").cast("binary").alias("theirs"), begin.alias("begin"), (begin - F.col("shift")).alias("a"), (end - F.col("shift")).alias("b")).where("a < b")
     there = there.select("id", "first_id", "begin", _stretch("theirs", F.col("a"), F.col("b")).alias("other"), _edge("theirs", F.col("a")).alias("head"), _edge("theirs", F.col("b")).alias("tail"))
-    pairs = there.join(texts.withColumnRenamed("id", "own").hint("merge"), F.col("id") == F.col("own"))
-    pairs = pairs.select("id", "first_id", "begin", (F.col("begin") + F.length("other")).alias("end"), "other", "head", "tail", F.xxhash64("text").alias("text_hash"), F.col("text").cast("binary").alias("text"))
+    pairs = there.join(texts.hint("merge"), F.col("id") == F.col("owner"))
+    pairs = pairs.select("id", "first_id", "begin", (F.col("begin") + F.length("other")).alias("end"), "other", "head", "tail", F.xxhash64("whole").alias("text_hash"), F.col("whole").cast("binary").alias("text"))
     pairs = pairs.select("id", "text_hash", "first_id", "begin", "other", _stretch("text", F.col("begin"), F.col("end")).alias("mine"),
                          (F.col("head") & _edge("text", F.col("begin"))).alias("head"), (F.col("tail") & _edge("text", F.col("end"))).alias("tail"))
 

@@ -106,6 +106,13 @@ def test_runs_of_one_word_and_of_equal_ids(spark):
     assert sorted(cut[4]) == ["", "", f"{a[:99]} other "]
 
 
+def test_a_long_run_of_one_word_is_not_hidden_by_an_earlier_short_one(spark):
+    rng = np.random.default_rng(14)
+    rows = [(1, f"{prose(rng, 60)} {'the ' * 20}{prose(rng, 60)}"), (2, f"{prose(rng, 60)} {'the ' * 90}{prose(rng, 60)}"), (3, f"{prose(rng, 60)} {'the ' * 80}{prose(rng, 60)}")]
+    found = substrings.repeated_passages(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert [(r.doc_id, r.first_id) for r in found] == [(3, 2)] and 78 <= found[0].words <= 80
+
+
 def test_equal_runs_are_whole_words():
     for own, other, head, tail, want in [("a b c", "a b c", True, True, [(0, 5, 3)]), ("a b c", "a b c", False, False, [(2, 4, 1)]), ("a b xc d e", "a b yc d e", True, True, [(0, 4, 2), (7, 10, 2)]), ("xa b c", "ya b c", True, True, [(3, 6, 2)]), ("", "", True, True, [])]:
         least, substrings.LEAST_WORDS = substrings.LEAST_WORDS, 1
