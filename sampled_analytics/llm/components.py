@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import stash
+from .shared import stash, unstash
 
 
 def _with_smallest(edges: DataFrame) -> DataFrame:
@@ -35,13 +35,14 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
 
     Alternates large-star and small-star steps, each a join and a pre-aggregated minimum, until the edges no longer
     change; the number of rounds grows with the logarithm of the component size.  Each round's edges are written to the
-    shared folder, so a lost executor never recomputes an earlier round.  Self-loops, repeated edges and an
+    shared folder, so a lost executor never recomputes an earlier round, and takes the place of the round before.  Self-loops, repeated edges and an
     empty table are fine; a node without any edge is not in the result.
     """
     now = stash(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u > v").distinct(), "edges")
     state = None
     for _ in range(most_rounds):
-        now = stash(_small_star(_large_star(now)).distinct(), "edges")
+        before, now = now, stash(_small_star(_large_star(now)).distinct(), "edges")
+        unstash(before)
         seen = now.agg(F.count("*"), F.sum(F.hash("u", "v").cast("long")), F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()
         if seen == state:
             break

@@ -46,17 +46,29 @@ def stash(df: DataFrame, name: str) -> DataFrame:
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     _WRITTEN.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+    back = spark.read.schema(df.schema).parquet(path)
+    back.stashed_at = path
+    return back
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+    _WRITTEN.remove((spark, path))
+
+
+def unstash(df: DataFrame) -> None:
+    """Delete what ``stash`` wrote for exactly this DataFrame, once a later table has taken its place; others are left alone."""
+    path = getattr(df, "stashed_at", None)
+    if path is not None and (df.sparkSession, path) in _WRITTEN:
+        _delete(df.sparkSession, path)
 
 
 def drop_stashed(spark: SparkSession) -> None:
     """Delete every table that ``stash`` wrote for this session; call it when the results are read."""
     for own, path in list(_WRITTEN):
         if own is spark:
-            jvm = spark.sparkContext._jvm
-            target = jvm.org.apache.hadoop.fs.Path(path)
-            target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
-            _WRITTEN.remove((own, path))
+            _delete(own, path)
 
 
 def _at_exit() -> None:

@@ -12,7 +12,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import stash
+from .shared import stash, unstash
 
 #: verdict, rule; a rule is a host, then the start of a path.
 Rule = tuple[str, str]
@@ -118,6 +118,7 @@ def spread_rank(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, round
         back = start.join(F.broadcast(lost), "kind", "left").select("kind", "host", (F.col("seed") * F.coalesce("back", F.lit(1.0))).alias("score"))
         new = stash(kept.unionByName(back).groupBy("kind", "host").agg(F.sum("score").alias("score")), "ranks")
         moved_by = new.alias("a").join(now.alias("b"), ["kind", "host"], "full").agg(F.sum(F.abs(F.coalesce("a.score", F.lit(0.0)) - F.coalesce("b.score", F.lit(0.0))))).first()[0]
+        unstash(now)
         now = new
         if moved_by is None or moved_by < tolerance:
             break
