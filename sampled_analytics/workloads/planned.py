@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -228,7 +229,7 @@ ORACLES: dict[str, str] = {
 }
 
 
-ORACLES["err_metrics_skewed"] = f"WITH lineitem AS (SELECT * REPLACE (CAST({cases._SKEW_SQL} AS BIGINT) AS l_suppkey) FROM main.lineitem) " + ORACLES["err_metrics_all"]
+ORACLES["err_metrics_skewed"] = f"WITH skewed_lines AS (SELECT * REPLACE (CAST({cases._SKEW_SQL} AS BIGINT) AS l_suppkey) FROM lineitem) " + re.sub(r"\blineitem\b", "skewed_lines", ORACLES["err_metrics_all"])
 
 
 def star_oracle(seed: int) -> str:
