@@ -43,6 +43,13 @@ def test_chat_round_trip(spark):
     assert chat.format_chats(df.limit(0)).count() == 0
 
 
+def test_long_texts_and_rows_given_twice(spark):
+    long = "[INST] text </s> " * 30000
+    rows = [(1, 0, "user", long), (1, 1, "assistant", long), (1, 1, "assistant", long)]
+    r = chat.chat_digests(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).first()
+    assert (r.n_turns, r.loss_chars) == (3, 2 * len(long)) and r.loss_sha256 == hashlib.sha256((long * 2).encode()).hexdigest()
+
+
 def test_turn_order(spark):
     cases = {"user assistant": "answered", "system user": "asked", "assistant": "invalid", "user user": "invalid", "system": "briefed", "user assistant system": "invalid", "tool": "invalid", "user assistant user assistant": "answered"}
     rows = [(i, t, role, "x") for i, roles in enumerate(cases) for t, role in enumerate(roles.split())]
