@@ -59,7 +59,11 @@ def _zipf_missed(spark: SparkSession, d: str) -> DataFrame:
 CASE1_GROUPS = ["o_orderpriority", "l_suppkey", "l_returnflag"]
 
 
-def case1_plan(e: Engine, p: float = 0.1, f: int = 5, mode: str = "partitioned") -> ir.Rel:
+#: What the 24 aggregates are of: sums, counts, and sums over open lines of each.
+CASE1_MEASURES = ["l_quantity", "l_extendedprice", "l_discount", "l_tax", "o_totalprice", "l_extendedprice * (1 - l_discount)", "l_quantity * l_discount", "c_spent"]
+
+
+def case1_plan(e: Engine, p: float = 0.1, f: int = 5, mode: str = "partitioned", **how) -> ir.Rel:
     """A fact join with undeclared keys, two outer joins to aggregated tables whose keys follow from their grouping, 24 aggregates.
 
     The groups hold both outer joins' columns, so the sampler goes beneath both and stops at the fact join.
@@ -68,9 +72,9 @@ def case1_plan(e: Engine, p: float = 0.1, f: int = 5, mode: str = "partitioned")
     suppliers = e.table("lineitem").group(["l_suppkey"], Agg("s_lines", "count"), Agg("s_qty", "sum", "l_quantity")).rename(ss_suppkey="l_suppkey")
     lines, orders = (ir.Scan(t, e.table(t).names) for t in ("lineitem", "orders"))  # no declared keys
     rows = lines.join(orders, [("l_orderkey", "o_orderkey")]).join(priorities, [("o_orderpriority", "cs_priority")], "left").join(suppliers, [("l_suppkey", "ss_suppkey")], "left")
-    rows = rows.distinct(CASE1_GROUPS, p, f, seed=11, weight="w", mode=mode)
-    measures = ["l_quantity", "l_extendedprice", "l_discount", "l_tax", "o_totalprice", "l_extendedprice * (1 - l_discount)", "l_quantity * l_discount", "c_spent"]
-    aggs = [Agg(f"sum{i}", "sum", x) for i, x in enumerate(measures)] + [Agg(f"count{i}", "count", x) for i, x in enumerate(measures)] + [Agg(f"open{i}", "sum", x, "l_linestatus = 'O'") for i, x in enumerate(measures)]
+    rows = rows.distinct(CASE1_GROUPS, p, f, seed=11, weight="w", mode=mode, **how)
+    aggs = [Agg(f"sum{i}", "sum", x) for i, x in enumerate(CASE1_MEASURES)] + [Agg(f"count{i}", "count", x) for i, x in enumerate(CASE1_MEASURES)]
+    aggs += [Agg(f"open{i}", "sum", x, "l_linestatus = 'O'") for i, x in enumerate(CASE1_MEASURES)]
     return rows.group(CASE1_GROUPS, *aggs)
 
 
@@ -80,6 +84,28 @@ def _case1(spark: SparkSession, d: str) -> DataFrame:
     return accuracy.compare_answers(e.exact(rel), e.run(rel), CASE1_GROUPS, [a.name for a in rel.aggs])
 
 
+def _case1_keyed(spark: SparkSession, d: str) -> DataFrame:
+    """The answer itself, from the exact distinct sample: its sampler stands beneath both outer joins."""
+    e = _engine(spark, d)
+    choice = e.plan(case1_plan(e, mode="exact", by=tpch.LINE, family="md5"))
+    if [s.rule for s in choice.trace].count("D3-outer") != 2:
+        raise AssertionError(f"the sampler did not go beneath both outer joins: {choice.trace}")
+    out = e.run(case1_plan(e, mode="exact", by=tpch.LINE, family="md5"))
+    # What customers spent in all is large: in millions, so that the order of addition does not show.
+    spent = ("sum7", "open7")
+    return out.select(*(F.round(F.col(c) / (1e6 if c in spent else 1.0), 2 if c in spent else 4).alias(c) if kind == "double" else F.col(c) for c, kind in out.dtypes))
+
+
+def _case1_sql() -> str:
+    unit = lambda i: "1e6::DOUBLE, 2" if i == 7 else "1.0::DOUBLE, 4"
+    made = [f"ROUND(SUM(({x}) * w) / {unit(i)}) AS sum{i}, ROUND(COUNT(*) FILTER (({x}) IS NOT NULL AND w = 1) + {1 / 0.1}::DOUBLE * COUNT(*) FILTER (({x}) IS NOT NULL AND w <> 1), 2) AS count{i}, ROUND(SUM(CASE WHEN l_linestatus = 'O' THEN ({x}) * w END) / {unit(i)}) AS open{i}" for i, x in enumerate(CASE1_MEASURES)]
+    joined = "lineitem JOIN orders ON l_orderkey = o_orderkey LEFT JOIN (SELECT o_orderpriority AS cs_priority, SUM(o_totalprice) AS c_spent FROM orders GROUP BY 1) ON o_orderpriority = cs_priority"
+    groups = ", ".join(CASE1_GROUPS)
+    place = f"row_number() OVER (PARTITION BY {groups} ORDER BY {duckdb_hash(tpch.LINE, 11)}, {', '.join(tpch.LINE)})"
+    kept = f"SELECT *, CASE WHEN place <= 5 THEN 1.0::DOUBLE ELSE 10.0::DOUBLE END AS w FROM (SELECT *, {place} AS place FROM {joined}) WHERE place <= 5 OR {duckdb_keeps(tpch.LINE, 0.1, 12)}"
+    return f"SELECT {groups}, {', '.join(made)} FROM ({kept}) GROUP BY {groups}"
+
+
 def case2_plan(e: Engine, p: float = 0.01) -> ir.Rel:
     """A few raw rows by explicit sampling, each with what its user did within six hours; nothing is weighted."""
     seeds = e.table("events").where("event_type <> 'error'").uniform(p, seed=12, by=["event_id"], family="md5")
@@ -296,7 +322,7 @@ def _bias(spark: SparkSession, d: str) -> DataFrame:
 QUERIES: dict[str, Query] = {
     "task_heights": _task_heights, "selectivity_by_rate": _selectivity, "bias_study": _bias, "sketch_memory": lambda s, d: telemetry.sketch_memory(lineitem_skew(s, d).repartition(4), ["l_partkey"], 1e-3),
     **{f"rule_{n.lower()}": _rule(n) for n in RULES},
-    "zipf_groups": _zipf_groups, "zipf_missed_groups": _zipf_missed, "case1_outer_joins": _case1, "case2_explicit": _case2, "case3_wide_strata": _case3, "one_group_eleven_tasks": _one_group,
+    "zipf_groups": _zipf_groups, "zipf_missed_groups": _zipf_missed, "case1_outer_joins": _case1, "case1_keyed": _case1_keyed, "case2_explicit": _case2, "case3_wide_strata": _case3, "one_group_eleven_tasks": _one_group,
     "err_metrics_example": _metric_example, "err_metrics_q01": _errors_of(1), "err_metrics_q05": _errors_of(5), "ci_uniform": _ci_uniform, "ci_universe": _ci_universe, "ci_mean": _mean, "distinct_values_estimate": _distinct_estimate,
     "weighted_median": _weighted_median, "online_aggregation": _online, "join_of_samples": _joint_rate, **{f"shape_{n}": _shape(n) for n in ("top", "having", "nested", "union")},
     "usage_daily": lambda s, d: workload.daily(_jobs(s, d)), "usage_trend": lambda s, d: workload.trend(workload.daily(_jobs(s, d))).select(F.round("slope", 6).alias("slope")),
@@ -307,6 +333,7 @@ _Z = "1.959963984540054::DOUBLE"
 ORACLES: dict[str, str] = {
     **{f"rule_{n.lower()}": sql for n, (_, sql) in RULES.items()},
     "zipf_groups": f"SELECT {_SKEW_SQL} AS skew_key, COUNT(*) AS n FROM lineitem GROUP BY 1",
+    "case1_keyed": _case1_sql(),
     "case2_explicit": f"SELECT a.user_id, b.event_type AS a_type, COUNT(*) AS events, COUNT(DISTINCT a.event_id) AS users FROM (SELECT * FROM events WHERE event_type <> 'error' AND {duckdb_keeps(['event_id'], 0.01, 12)}) a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts - INTERVAL 6 HOUR AND a.ts + INTERVAL 6 HOUR GROUP BY ALL",
     "err_metrics_example": "SELECT 3::BIGINT AS true_groups, 0.333333::DOUBLE AS missed_groups, 0::BIGINT AS extra_groups, 0.175::DOUBLE AS avg_avg_rel_err, 0.275::DOUBLE AS avg_max_rel_err, 0.108333::DOUBLE AS avg_abs_over_true, 0::BIGINT AS zero_truth",
     "ci_uniform": f"SELECT o_orderstatus, ROUND(t, 2) AS total, ROUND(t - {_Z} * sqrt(vt), 2) AS total_lo, ROUND(t + {_Z} * sqrt(vt), 2) AS total_hi, ROUND(n, 2) AS n, ROUND(n - {_Z} * sqrt(vn), 2) AS n_lo, ROUND(n + {_Z} * sqrt(vn), 2) AS n_hi FROM (SELECT o_orderstatus, SUM(o_totalprice) * 10 AS t, SUM(o_totalprice * o_totalprice) * 90 AS vt, COUNT(*) * 10.0::DOUBLE AS n, COUNT(*) * 90.0::DOUBLE AS vn FROM orders WHERE {duckdb_keeps(['o_orderkey'], 0.1, 31)} GROUP BY 1)",
