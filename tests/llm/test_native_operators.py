@@ -205,8 +205,8 @@ def test_rules_from_a_table_are_those_of_a_list(spark):
 def test_equal_trust_and_distrust_is_no_reason_to_block(spark):
     # allowed pages link to m, and m links to blocked pages: both reach it alike
     pages = [(1, "http://good.org/", '<a href="http://m.com/">'), (2, "http://m.com/", '<a href="http://bad.net/">'), (2, "http://m.com/", '<a href="http://bad.net/">'), (3, "http://bad.net/", "x" * 400000)]
-    got = {r.page_id: r for r in url_filter.judge_urls(spark.createDataFrame(pages, "page_id long, url string, html string"), [("allow", "org/"), ("block", "net/")]).collect()}
-    assert abs(got[2].trust - got[2].distrust) < 1e-6 and got[2].trust > 0
-    assert url_filter.judge_urls(spark.createDataFrame(pages, "page_id long, url string, html string"), [("allow", "org/"), ("block", "net/")]).count() == 4
+    rows = url_filter.judge_urls(spark.createDataFrame(pages, "page_id long, url string, html string"), [("allow", "org/"), ("block", "net/")]).collect()
+    got = {r.page_id: r for r in rows}
+    assert len(rows) == 4 and abs(got[2].trust - got[2].distrust) < 1e-6 and got[2].trust > 0
     assert (got[1].verdict, got[3].verdict) == ("allow", "block")
     assert got[2].verdict == ("block" if got[2].distrust > got[2].trust else "allow")
