@@ -24,3 +24,10 @@ def test_full_join_of_all_days(spark):
     got = sorted(map(tuple, registry.queries()["rel_join_full"](spark, MEDIUM).select("k", "no_a", "no_b").collect()))
     assert got == [(k, k not in ordered, k not in shipped) for k in sorted(ordered | shipped)]
     assert ordered - shipped and shipped - ordered and ordered & shipped
+
+
+def test_error_measures_of_all_customers(spark):
+    m = registry.queries()["err_metrics_example"](spark, MEDIUM).first()
+    customers = set(column("orders", "o_custkey"))
+    assert m.true_groups == len(customers) and m.extra_groups == 0
+    assert 0 < m.missed_groups < 1 and m.avg_avg_rel_err <= m.avg_max_rel_err <= 9.0  # of ten times a part of a sum
