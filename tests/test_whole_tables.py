@@ -31,3 +31,11 @@ def test_error_measures_of_all_customers(spark):
     customers = set(column("orders", "o_custkey"))
     assert m.true_groups == len(customers) and m.extra_groups == 0
     assert 0 < m.missed_groups < 1 and m.avg_avg_rel_err <= m.avg_max_rel_err <= 9.0  # of ten times a part of a sum
+
+
+def test_one_group_is_all_events_of_a_kind(spark):
+    r = registry.queries()["one_group_eleven_tasks"](spark, MEDIUM).first()
+    n = Counter(column("events", "event_type"))["view"]
+    assert (r.rows_in, r.f, r.sketch) == (n, -(-n // 10), n)  # no task has more than f rows
+    rest = n - r.f
+    assert abs(r.partitioned - r.f - 0.1 * rest) < 5 * (0.09 * rest) ** 0.5
