@@ -4,7 +4,7 @@ from collections import Counter
 
 import pyarrow.parquet as pq
 
-from sampled_analytics.workloads import registry
+from sampled_analytics.workloads import registry, tpch
 
 MEDIUM = "/root/testdata/sf0.01"
 
@@ -39,3 +39,16 @@ def test_one_group_is_all_events_of_a_kind(spark):
     assert (r.rows_in, r.f, r.sketch) == (n, -(-n // 10), n)  # no task has more than f rows
     rest = n - r.f
     assert abs(r.partitioned - r.f - 0.1 * rest) < 5 * (0.09 * rest) ** 0.5
+
+
+def runs_of_scripts():
+    """How often the log has each script of the suite: every event is a run."""
+    scripts = list(tpch.SAMPLED)
+    return Counter(scripts[u % len(scripts)] for u in column("events", "user_id"))
+
+
+def test_samplers_by_type_over_all_runs(spark):
+    runs = runs_of_scripts()
+    kinds = {"distinct": (1, 15), "universe": (4, 17, 20, 22), "uniform": (5, 6, 7, 8, 9, 12, 14, 19)}
+    got = {r.kind: (r.samplers, round(r.share * runs.total()), round(r.weight_share * r.samplers)) for r in registry.queries()["own_by_type"](spark, MEDIUM).collect()}
+    assert got == {k: (n := sum(runs[q] for q in qs), n, n - (runs[20] if 20 in qs else 0)) for k, qs in kinds.items()}
