@@ -52,3 +52,9 @@ def test_samplers_by_type_over_all_runs(spark):
     kinds = {"distinct": (1, 15), "universe": (4, 17, 20, 22), "uniform": (5, 6, 7, 8, 9, 12, 14, 19)}
     got = {r.kind: (r.samplers, round(r.share * runs.total()), round(r.weight_share * r.samplers)) for r in registry.queries()["own_by_type"](spark, MEDIUM).collect()}
     assert got == {k: (n := sum(runs[q] for q in qs), n, n - (runs[20] if 20 in qs else 0)) for k, qs in kinds.items()}
+
+
+def test_column_sets_over_all_runs(spark):
+    runs, sets = runs_of_scripts(), {("distinct", 2): (1,), ("distinct", 1): (15,), ("universe", 1): (4, 17, 22), ("universe", 2): (20,), ("uniform", 0): (5, 6, 7, 8, 9, 12, 14, 19)}
+    got = {(r.kind, r["columns"]): r.samplers for r in registry.queries()["own_column_sets"](spark, MEDIUM).collect()}
+    assert got == {k: sum(runs[q] for q in qs) for k, qs in sets.items()}
