@@ -58,3 +58,11 @@ def test_column_sets_over_all_runs(spark):
     runs, sets = runs_of_scripts(), {("distinct", 2): (1,), ("distinct", 1): (15,), ("universe", 1): (4, 17, 22), ("universe", 2): (20,), ("uniform", 0): (5, 6, 7, 8, 9, 12, 14, 19)}
     got = {(r.kind, r["columns"]): r.samplers for r in registry.queries()["own_column_sets"](spark, MEDIUM).collect()}
     assert got == {k: sum(runs[q] for q in qs) for k, qs in sets.items()}
+
+
+def test_samplers_per_query_over_all_runs(spark):
+    runs = runs_of_scripts()
+    got = {(r.counted, r.samplers): (r.jobs, round(r.share * runs.total())) for r in registry.queries()["own_samplers_per_query"](spark, MEDIUM).collect()}
+    two, three = runs[4] + runs[20], runs[17]  # pairs that the rules make of one sampler
+    wanted = {("n_logical", 1): runs.total(), ("n_physical", 1): runs.total() - two - three, ("n_physical", 2): two, ("n_physical", 3): three}
+    assert got == {k: (n, n) for k, n in wanted.items()}
