@@ -66,3 +66,11 @@ def test_samplers_per_query_over_all_runs(spark):
     two, three = runs[4] + runs[20], runs[17]  # pairs that the rules make of one sampler
     wanted = {("n_logical", 1): runs.total(), ("n_physical", 1): runs.total() - two - three, ("n_physical", 2): two, ("n_physical", 3): three}
     assert got == {k: (n, n) for k, n in wanted.items()}
+
+
+def test_script_sizes_of_all_jobs(spark):
+    scripts = list(tpch.SAMPLED)
+    jobs = Counter(column("events", "user_id"))
+    rows = registry.queries()["own_script_sizes"](spark, MEDIUM).collect()
+    assert {int(r.job_id): r.runs for r in rows} == jobs and len(rows) == len(jobs)
+    assert all((r.lines, r.chars) == (1, len(tpch.SAMPLED_SQL[scripts[int(r.job_id) % len(scripts)]])) for r in rows) and {r.selects for r in rows} == {1, 2, 3}
