@@ -74,3 +74,13 @@ def test_script_sizes_of_all_jobs(spark):
     rows = registry.queries()["own_script_sizes"](spark, MEDIUM).collect()
     assert {int(r.job_id): r.runs for r in rows} == jobs and len(rows) == len(jobs)
     assert all((r.lines, r.chars) == (1, len(tpch.SAMPLED_SQL[scripts[int(r.job_id) % len(scripts)]])) for r in rows) and {r.selects for r in rows} == {1, 2, 3}
+
+
+def test_rows_at_the_heights_of_samplers(spark):
+    got = {r["query"]: (r.written_height, r.planned_height, r.rows_written, r.rows_planned) for r in registry.queries()["heights"](spark, MEDIUM).collect()}
+    shipped, ordered = column("lineitem", "l_shipdate"), set(column("orders", "o_orderkey"))
+    in_1997 = sum(t.year == 1997 and k in ordered for t, k in zip(shipped, column("lineitem", "l_orderkey"), strict=True))
+    spring = sum(t.year == 1997 and t.month < 4 for t in shipped)
+    assert set(got) == set(tpch.SAMPLED)
+    assert got[12] == (4, 2, in_1997, len(shipped)) and got[15] == (4, 3, spring, spring)  # every line has its order and its supplier
+    assert got[5][:2] == (7, 2) and 0 < got[5][2] < got[5][3] == len(shipped)
