@@ -84,3 +84,10 @@ def test_rows_at_the_heights_of_samplers(spark):
     assert set(got) == set(tpch.SAMPLED)
     assert got[12] == (4, 2, in_1997, len(shipped)) and got[15] == (4, 3, spring, spring)  # every line has its order and its supplier
     assert got[5][:2] == (7, 2) and 0 < got[5][2] < got[5][3] == len(shipped)
+
+
+def test_rows_at_the_task_heights_of_samplers(spark):
+    got = sorted(tuple(r) for r in registry.queries()["task_heights"](spark, MEDIUM).where("query IN (4, 5, 17)").collect())
+    lines, orders, parts = (len(column(t, c)) for t, c in (("lineitem", "l_orderkey"), ("orders", "o_orderkey"), ("part", "p_partkey")))
+    summer = sum(t.year == 1997 and 7 <= t.month < 10 for t in column("orders", "o_orderdate"))
+    assert got == sorted([(4, 1, summer), (4, 1, lines), (4, 1, orders), (5, 1, lines), (17, 1, lines), (17, 1, parts), (17, 1, lines)])
