@@ -7,6 +7,8 @@ the two nearest are close, the result is flagged as ambiguous.
 
 from __future__ import annotations
 
+import pickle
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -108,8 +110,8 @@ def fit(x: np.ndarray, labels: np.ndarray, steps: int = 250, rate: float = 4.0,
 def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", most_texts: int = 4000) -> LanguageModel | None:
     """Fit on a sample of about ``most_texts`` different whole texts (the documented bound), equal shares of each language.
 
-    Texts are drawn by a hash of what they hold, so the sample does not depend on the layout, and repeated rows count once.  What reaches the driver
-    are that many feature vectors of fixed size.  None without any labelled text.
+    Texts are drawn by a hash of what they hold, so the sample does not depend on the layout, and repeated rows count once.  Their feature vectors, of
+    fixed size, meet in one task, which fits; only the model reaches the driver.  None without any labelled text.
     """
     labelled = labelled.select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).where(F.col("lang").isNotNull() & F.col("text").rlike(LETTER))
     different = F.approx_count_distinct(F.xxhash64("text")).alias("n")
@@ -129,11 +131,17 @@ def train(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", m
             found += [row.tobytes() for row in features(part).astype(np.float16)]
         return pa.array(found, pa.binary())
 
-    got = labelled.where(drawn).dropDuplicates().select("lang", vectors("text").alias("x")).toArrow().sort_by([("lang", "ascending"), ("x", "ascending")])
-    if not got.num_rows:
-        return None
-    x = np.frombuffer(b"".join(got["x"].to_pylist()), dtype=np.float16).reshape(got.num_rows, FEATURES).astype(np.float32)
-    return fit(x, np.array(got["lang"].to_pylist()))
+    def fitted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = [batch for batch in batches if batch.num_rows]
+        if got:
+            got = pa.Table.from_batches(got).sort_by([("lang", "ascending"), ("x", "ascending")])
+            x, names = np.frombuffer(b"".join(got["x"].to_pylist()), dtype=np.float16).reshape(got.num_rows, FEATURES).astype(np.float32), np.array(got["lang"].to_pylist())
+            del got
+            yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(fit(x, names))], pa.binary())], names=["model"])
+
+    drawn = labelled.where(drawn).dropDuplicates().select("lang", vectors("text").alias("x"))
+    made = drawn.repartition(1).mapInArrow(fitted, "model binary").collect()
+    return pickle.loads(made[0].model) if made else None
 
 
 def language_of(model: LanguageModel | None, text: Column, gap: float = 0.05) -> Column:

@@ -1,6 +1,8 @@
 import re
+import tracemalloc
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import functions as F
 
 from sampled_analytics.llm import language, toxicity
@@ -69,6 +71,23 @@ def slow_vector(text):
     return out / max(float(np.linalg.norm(out)), 1e-9)
 
 
+def test_language_fit_leaves_the_vectors_in_a_task(spark):
+    """The driver gets the model alone, and it is the one that the same texts give in one process."""
+    docs = spark.read.parquet(f"{MEDIUM}/documents.parquet")
+    tracemalloc.start()
+    try:
+        model = language.train(docs)
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert peak < 8_000_000
+    rows = docs.where(F.col("lang").isNotNull() & F.col("text").rlike(language.LETTER)).select("lang", "text").distinct().collect()
+    found = language.features(texts_of(pa.array([r.text for r in rows]))).astype(np.float16)
+    order = sorted(range(len(rows)), key=lambda i: (rows[i].lang, found[i].tobytes()))
+    plain = language.fit(found[order].astype(np.float32), np.array([rows[i].lang for i in order]))
+    assert model.names == plain.names and np.allclose(model.weights, plain.weights, atol=1e-3) and np.allclose(model.bias, plain.bias, atol=1e-3)
+
+
 def test_language_query_against_decoding_one_by_one(spark, monkeypatch):
     kept, train = [], language.train
     monkeypatch.setattr(language, "train", lambda *a, **k: kept.append(train(*a, **k)) or kept[0])
